@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, fingerprints, html_extract, language_id, minhash_dedup, packing, sharding, token_counts
+from . import decontaminate, fingerprints, html_extract, language_id, minhash_dedup, packing, pii, sharding, suffix_dedup, token_counts
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,6 +38,14 @@ def op6_minhash_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash_dedup.near_pairs(_table(spark, sf_dir, "documents"))
 
 
+def op7_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(_table(spark, sf_dir, "documents"))
+
+
+def op8_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.repeated_passages(_table(spark, sf_dir, "documents"))
+
+
 def op9_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.fingerprints(_table(spark, sf_dir, "documents"))
 
@@ -47,6 +55,6 @@ def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_packing, op2_sharding, op3_token_counts, op4_decontamination, op5_language_id, op6_minhash_pairs, op9_fingerprints, op10_html_extraction)
+    f.__name__: f for f in (op1_packing, op2_sharding, op3_token_counts, op4_decontamination, op5_language_id, op6_minhash_pairs, op7_pii_spans, op8_repeated_passages, op9_fingerprints, op10_html_extraction)
 }
 ORACLES: dict[str, str] = {"op2_sharding": sharding.ORACLE}
