@@ -16,7 +16,7 @@ from ._text import slim
 KINDS = ("EMAIL", "PHONE", "CARD", "IP", "SECRET")
 TAGS = len(KINDS) + 1  # 0: outside
 HIDDEN, STEPS, TRAIN_CHARS, TRAIN_WINDOW, TRAIN_BATCH, SEED = 12, 700, 600_000, 80, 96, 7
-WINDOW, OVERLAP, ROWS = 384, 64, 512
+WINDOW, OVERLAP, ROWS = 512, 64, 512
 SCHEMA = "doc_id long, start int, end int, kind string"
 
 #: Character classes: ASCII one by one, white space, letters and others beyond ASCII.
@@ -147,39 +147,52 @@ def new_net(hidden: int, seed: int) -> Net:
     return Net(*(x.astype(np.float32) for x in (table, r.normal(0, 0.5 / np.sqrt(hidden), (2, hidden, 4 * hidden)), r.normal(0, 0.3, (2 * hidden, TAGS)), np.zeros(TAGS), np.zeros((TAGS, TAGS)))))
 
 
+def slope(x: np.ndarray) -> np.ndarray:
+    """Derivative of clipping to [-1, 1], the network's activation: a sigmoid shape at the price of one vector operation."""
+    return (np.abs(x) < 1).astype(np.float32)
+
+
 def run_lstm(net: Net, ids: np.ndarray, keep: bool = False) -> tuple[np.ndarray, list]:
-    """Hidden states (T, 2, B, H), in reading order of each direction; ids is (T, B)."""
+    """Hidden states (T, 2, H, B), in reading order of each direction; ids is (T, B).  Gates are rows, so each is contiguous."""
     steps, rows = ids.shape
     h_size = net.inner.shape[1]
     both = np.stack([ids, ids[::-1]], axis=1)
-    hs = np.empty((steps, 2, rows, h_size), dtype=np.float32)
-    h, c = np.zeros((2, rows, h_size), np.float32), np.zeros((2, rows, h_size), np.float32)
-    z, rec = np.empty((2, rows, 4 * h_size), np.float32), np.empty((2, rows, 4 * h_size), np.float32)
+    inner = np.ascontiguousarray(net.inner.transpose(0, 2, 1))
+    hs = np.empty((steps, 2, h_size, rows), dtype=np.float32)
+    h, c = np.zeros((2, h_size, rows), np.float32), np.zeros((2, h_size, rows), np.float32)
+    z, row = np.empty((2, 4 * h_size, rows), np.float32), np.empty((rows, 4 * h_size), np.float32)
+    tc, u = np.empty((2, h_size, rows), np.float32), np.empty((2, h_size, rows), np.float32)
     trace = []
     for t in range(steps):
+        np.matmul(inner, h, out=z)
         for d in (0, 1):
-            np.take(net.table[d], both[t, d], axis=0, out=z[d], mode="clip")
-        np.matmul(h, net.inner, out=rec)
-        z += rec
-        np.tanh(z, out=z)
-        gates = z[:, :, : 3 * h_size] * np.float32(0.5)
+            np.take(net.table[d], both[t, d], axis=0, out=row, mode="clip")
+            z[d] += row.T
+        slopes = slope(z) if keep else None
+        np.clip(z, -1, 1, out=z)
+        gates = z[:, : 3 * h_size]
+        gates *= np.float32(0.5)
         gates += np.float32(0.5)
-        cell = z[:, :, 3 * h_size :]
-        before = c
-        c = gates[:, :, h_size : 2 * h_size] * c
-        c += gates[:, :, :h_size] * cell
-        tc = np.tanh(c)
+        cell = z[:, 3 * h_size :]
+        before = c.copy() if keep else c
+        np.multiply(z[:, :h_size], cell, out=u)
+        c *= z[:, h_size : 2 * h_size]
+        c += u
+        np.clip(c, -1, 1, out=tc)
         if keep:
-            trace.append((h, before, gates, cell.copy(), tc))
+            trace.append((h.copy(), before, z.copy(), slopes, tc.copy(), slope(c)))
         h = hs[t]
-        np.multiply(gates[:, :, 2 * h_size :], tc, out=h)
+        np.multiply(z[:, 2 * h_size : 3 * h_size], tc, out=h)
     return hs, trace
 
 
 def emissions(net: Net, hs: np.ndarray) -> np.ndarray:
-    """(T, B, TAGS) from both directions' states."""
-    h_size = hs.shape[-1]
-    return hs[:, 0] @ net.out[:h_size] + hs[::-1, 1] @ net.out[h_size:] + net.bias
+    """(T, TAGS, B) from both directions' states."""
+    h_size = hs.shape[2]
+    out = np.matmul(np.ascontiguousarray(net.out[:h_size].T), hs[:, 0])
+    out += np.matmul(np.ascontiguousarray(net.out[h_size:].T), hs[::-1, 1])
+    out += net.bias[:, None]
+    return out
 
 
 def _lse(x: np.ndarray, axis: int) -> np.ndarray:
@@ -212,32 +225,31 @@ def crf_loss(emit: np.ndarray, trans: np.ndarray, gold: np.ndarray) -> tuple[flo
 
 def gradients(net: Net, ids: np.ndarray, gold: np.ndarray) -> tuple[float, list[np.ndarray]]:
     hs, trace = run_lstm(net, ids, keep=True)
-    steps, _, rows, h_size = hs.shape
-    emit = emissions(net, hs)
-    loss, d_emit, d_trans = crf_loss(emit, net.trans, gold)
-    d_emit = d_emit.astype(np.float32)
-    d_out = np.concatenate([np.einsum("tbh,tbk->hk", hs[:, 0], d_emit), np.einsum("tbh,tbk->hk", hs[::-1, 1], d_emit)])
-    d_hs = np.stack([d_emit @ net.out[:h_size].T, (d_emit @ net.out[h_size:].T)[::-1]], axis=1)
+    steps, _, h_size, rows = hs.shape
+    loss, d_emit, d_trans = crf_loss(emissions(net, hs).transpose(0, 2, 1), net.trans, gold)
+    d_emit = np.ascontiguousarray(d_emit.transpose(0, 2, 1), dtype=np.float32)
+    d_out = np.concatenate([np.matmul(hs[:, 0], d_emit.transpose(0, 2, 1)).sum(0), np.matmul(hs[::-1, 1], d_emit.transpose(0, 2, 1)).sum(0)])
+    d_hs = np.stack([np.matmul(net.out[:h_size], d_emit), np.matmul(net.out[h_size:], d_emit)[::-1]], axis=1)
     d_table, d_inner = np.zeros_like(net.table), np.zeros_like(net.inner)
-    dh_next, dc_next = np.zeros((2, rows, h_size), np.float32), np.zeros((2, rows, h_size), np.float32)
-    dz_all = np.empty((steps, 2, rows, 4 * h_size), np.float32)
+    dh_next, dc_next = np.zeros((2, h_size, rows), np.float32), np.zeros((2, h_size, rows), np.float32)
+    dz_all = np.empty((steps, 2, 4 * h_size, rows), np.float32)
     for t in range(steps - 1, -1, -1):
-        h, c, gates, cell, tc = trace[t]
-        i, f, o = gates[:, :, :h_size], gates[:, :, h_size : 2 * h_size], gates[:, :, 2 * h_size :]
+        h, c, z, slopes, tc, c_slope = trace[t]
+        i, f, o, cell = (z[:, k * h_size : (k + 1) * h_size] for k in range(4))
         dh = d_hs[t] + dh_next
-        dc = dc_next + dh * o * (1 - tc * tc)
+        dc = dc_next + dh * o * c_slope
         dz = dz_all[t]
-        # Of a gate 0.5 + 0.5 tanh(a) the derivative for a is 2 g (1 - g).
-        dz[:, :, :h_size] = dc * cell * 2 * i * (1 - i)
-        dz[:, :, h_size : 2 * h_size] = dc * c * 2 * f * (1 - f)
-        dz[:, :, 2 * h_size : 3 * h_size] = dh * tc * 2 * o * (1 - o)
-        dz[:, :, 3 * h_size :] = dc * i * (1 - cell * cell)
-        d_inner += h.transpose(0, 2, 1) @ dz
-        dh_next = dz @ net.inner.transpose(0, 2, 1)
+        dz[:, :h_size] = dc * cell * 0.5
+        dz[:, h_size : 2 * h_size] = dc * c * 0.5
+        dz[:, 2 * h_size : 3 * h_size] = dh * tc * 0.5
+        dz[:, 3 * h_size :] = dc * i
+        dz *= slopes
+        d_inner += np.matmul(h, dz.transpose(0, 2, 1))
+        dh_next = np.matmul(net.inner, dz)
         dc_next = dc * f
     for d, seq in ((0, ids), (1, ids[::-1])):
-        np.add.at(d_table[d], seq.ravel(), dz_all[:, d].reshape(-1, 4 * h_size))
-    return loss, [d_table, d_inner, d_out, d_emit.sum((0, 1)), d_trans.astype(np.float32)]
+        np.add.at(d_table[d], seq.ravel(), dz_all[:, d].transpose(0, 2, 1).reshape(-1, 4 * h_size))
+    return loss, [d_table, d_inner, d_out, d_emit.sum((0, 2)), d_trans.astype(np.float32)]
 
 
 @lru_cache(maxsize=4)
@@ -266,8 +278,7 @@ def train(hidden: int = HIDDEN, steps: int = STEPS, seed: int = SEED) -> Net:
 
 
 def viterbi(emit: np.ndarray, trans: np.ndarray) -> np.ndarray:
-    """Best paths (T, B) of all windows; of equal paths the one with the lower tags behind."""
-    emit = np.ascontiguousarray(emit.transpose(0, 2, 1))
+    """Best paths (T, B) of emissions (T, TAGS, B)."""
     steps, tags, rows = emit.shape
     back = np.zeros((steps, tags, rows), dtype=np.uint8)
     score = emit[0].copy()
@@ -297,14 +308,36 @@ def outside_bound(trans: np.ndarray) -> np.ndarray:
 
 
 def tag_windows(net: Net, ids: np.ndarray) -> np.ndarray:
-    """Best tags (T, B); windows where every place is outside whatever its neighbours are need no search."""
+    """Best tags (T, B) of windows that "outside" precedes and follows.
+
+    Where outside leads by more than its bound, the best path passes through it, so such places cut a window
+    into stretches that are searched by themselves: most text needs no search, and the result is the same.
+    """
     emit = emissions(net, run_lstm(net, ids)[0])
-    lead = emit[:, :, :1] - emit[:, :, 1:]
-    doubt = np.flatnonzero((lead <= outside_bound(net.trans)[1:]).any((0, 2)))
-    out = np.zeros(ids.shape, dtype=np.uint8)
-    if len(doubt):
-        out[:, doubt] = viterbi(np.ascontiguousarray(emit[:, doubt]), net.trans)
-    return out
+    steps, tags, rows = emit.shape
+    bound = outside_bound(net.trans)
+    lead = emit[:, 1] + bound[1]
+    for y in range(2, tags):
+        np.maximum(lead, emit[:, y] + bound[y], out=lead)
+    doubt = np.zeros((rows, steps + 2), dtype=np.int8)
+    doubt[:, 1:-1] = (lead >= emit[:, 0]).T
+    edge = np.diff(doubt, axis=1)
+    row, start = np.nonzero(edge == 1)
+    stop = np.nonzero(edge == -1)[1]
+    out = np.zeros((rows, steps), dtype=np.uint8)
+    order = np.argsort(stop - start, kind="stable")
+    for i in range(0, len(order), 2048):
+        pick = order[i : i + 2048]
+        r, a, n = row[pick], start[pick], (stop - start)[pick]
+        at = np.arange(int(n[-1]) + 2)[:, None]
+        inside = (at > 0) & (at <= n)
+        got = emit[np.clip(a + at - 1, 0, steps - 1), :, r].transpose(0, 2, 1).copy()
+        got[:, 0][~inside] = 0
+        got[:, 1:].transpose(0, 2, 1)[~inside] = -1e9
+        path = viterbi(got, net.trans)
+        t, k = np.nonzero(inside)
+        out[r[k], a[k] + t - 1] = path[t, k]
+    return out.T
 
 
 def tag_texts(net: Net, texts: list[str], window: int = WINDOW, overlap: int = OVERLAP) -> list[np.ndarray]:
@@ -329,13 +362,20 @@ def tag_texts(net: Net, texts: list[str], window: int = WINDOW, overlap: int = O
     return out
 
 
-def spans(tags: np.ndarray) -> list[tuple[int, int, str]]:
-    """(start, end, kind) of the runs of one tag over the whole text."""
+def spans(tags: np.ndarray, text: str) -> list[tuple[int, int, str]]:
+    """(start, end, kind) of the runs of one tag over the whole text, without white space at their ends."""
     if not tags.any():
         return []
     edge = np.flatnonzero(np.diff(tags)) + 1
     cut = [0, *edge.tolist(), len(tags)]
-    return [(a, b, KINDS[tags[a] - 1]) for a, b in zip(cut, cut[1:], strict=False) if tags[a]]
+    found = []
+    for a, b in zip(cut, cut[1:], strict=False):
+        if tags[a]:
+            inner = text[a:b].strip()
+            if inner:
+                at = text.index(inner, a)
+                found.append((at, at + len(inner), KINDS[tags[a] - 1]))
+    return found
 
 
 def _groups(texts: list[str | None], most: int = 1 << 19) -> Iterator[tuple[int, list[str]]]:
@@ -367,7 +407,7 @@ def find(docs: DataFrame, net: Net | None = None, id_col: str = "doc_id", text_c
             at, starts, ends, kinds = [], [], [], []
             for first, texts in _groups(batch.column(1).to_pylist()):
                 for k, tags in enumerate(tag_texts(net, texts)):
-                    for a, b, kind in spans(tags):
+                    for a, b, kind in spans(tags, texts[k]):
                         at.append(first + k)
                         starts.append(a)
                         ends.append(b)
@@ -399,7 +439,7 @@ def mask(docs: DataFrame, net: Net | None = None, text_col: str = "text", size_c
             for first, group in _groups(texts):
                 for k, tags in enumerate(tag_texts(net, group)):
                     if tags.any():
-                        texts[first + k] = replace(group[k], spans(tags))
+                        texts[first + k] = replace(group[k], spans(tags, group[k]))
             columns = list(batch.columns)
             columns[column] = pa.array(texts, batch.schema.field(column).type)
             yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
