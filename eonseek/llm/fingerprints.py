@@ -79,8 +79,6 @@ def parse_level(names: np.ndarray, first: np.ndarray, level: int) -> tuple[np.nd
     to the left and one to the right alone: equal substrings are cut alike except near their ends.
     """
     names, first = _runs(names, first, level)
-    if len(names) == len(first):
-        return names, first
     label = _toss(names, first)
     cut = np.zeros(len(names), dtype=bool)
     cut[1:-1] = (label[1:-1] < label[:-2]) & (label[1:-1] < label[2:])
