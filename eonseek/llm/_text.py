@@ -55,7 +55,7 @@ def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndar
             h = np.uint64(0)
             for at in range(lo, int(end[i]), _SEGMENT):
                 part = data[at : min(int(end[i]), at + _SEGMENT)].astype(np.uint64) + np.uint64(1)
-                h = mix64(np.array([h], dtype=np.uint64))[0] + (part * up[: len(part)]).sum(dtype=np.uint64)
+                h = (mix64(np.array([h], dtype=np.uint64)) + (part * up[: len(part)]).sum(dtype=np.uint64, keepdims=True))[0]
             out[i] = h
             i += 1
             continue

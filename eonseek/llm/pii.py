@@ -362,8 +362,17 @@ def tag_texts(net: Net, texts: list[str], window: int = WINDOW, overlap: int = O
     return out
 
 
+def plausible(kind: str, value: str) -> bool:
+    """Whether a span has what every labelled example of its kind has: characters without which a run of tags is noise."""
+    if kind == "EMAIL":
+        return "@" in value
+    if kind == "SECRET":
+        return len(value) >= 8 and not any(c.isspace() for c in value)
+    return sum(c.isdigit() for c in value) >= (4 if kind == "IP" else 7)
+
+
 def spans(tags: np.ndarray, text: str) -> list[tuple[int, int, str]]:
-    """(start, end, kind) of the runs of one tag over the whole text, without white space at their ends."""
+    """(start, end, kind) of the runs of one tag over the whole text, without white space at their ends and without implausible ones."""
     if not tags.any():
         return []
     edge = np.flatnonzero(np.diff(tags)) + 1
@@ -372,7 +381,7 @@ def spans(tags: np.ndarray, text: str) -> list[tuple[int, int, str]]:
     for a, b in zip(cut, cut[1:], strict=False):
         if tags[a]:
             inner = text[a:b].strip()
-            if inner:
+            if inner and plausible(KINDS[tags[a] - 1], inner):
                 at = text.index(inner, a)
                 found.append((at, at + len(inner), KINDS[tags[a] - 1]))
     return found
@@ -438,8 +447,8 @@ def mask(docs: DataFrame, net: Net | None = None, text_col: str = "text", size_c
             texts = batch.column(column).to_pylist()
             for first, group in _groups(texts):
                 for k, tags in enumerate(tag_texts(net, group)):
-                    if tags.any():
-                        texts[first + k] = replace(group[k], spans(tags, group[k]))
+                    if found := spans(tags, group[k]):
+                        texts[first + k] = replace(group[k], found)
             columns = list(batch.columns)
             columns[column] = pa.array(texts, batch.schema.field(column).type)
             yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
