@@ -85,6 +85,7 @@ def build(spark: SparkSession, collections: int, queries: int = 100, configs: in
         w = generate(o, d, TYPES["random"], queries)
         q = np.array([list(r) for r in query_features(w, d, lo, hi).drop("qid").collect()], dtype=float)
         stats = collect_stats(o, d)
+        whole, singles = cost.Prepared(stats, q), [cost.Prepared(stats, row[None]) for row in q]
         chosen = sample_configs(seed + c)
         if configs is not None:
             chosen = [chosen[i] for i in rng.permutation(len(chosen))[:configs]]
@@ -93,9 +94,9 @@ def build(spark: SparkSession, collections: int, queries: int = 100, configs: in
                 m = cost.measure(o, d, cfg, w)
                 y = np.tile([m["throughput"], m["entries"]], (len(q), 1))
             else:
-                y = np.array([[1e6 / (1 + cost.analytic(cfg, stats, row[None])[0]), 1] for row in q])
+                y = np.array([[1e6 / (1 + one.estimate(cfg)[0]), 1] for one in singles])
                 y[:, 0] *= np.exp(rng.normal(0, 0.06, len(y)))
-                y[:, 1] = max(1.0, cost.analytic(cfg, stats, q)[1])
+                y[:, 1] = max(1.0, whole.estimate(cfg)[1])
             xs.append(np.hstack([np.tile(np.concatenate([stats.vector(), encode_config(cfg)]), (len(q), 1)), q]))
             ys.append(y)
             gs.append(np.full(len(q), c))

@@ -115,7 +115,7 @@ for _suffix, _where, _what in (("base", SESSIONS, "base"), ("random", DOCS, "ran
         ("dict3", cfg.Configuration("by_rank", "refine", (cfg.Leaf(0, 0.4, "time_first", (("m", 8.0),)), cfg.Leaf(0.4, 0.8, "hier_postings", (("alpha", 2.0), ("beta", 1.0))), cfg.Leaf(0.8, 1, "base")))),
     ):
         _answers(f"ensemble_{_t}_{_suffix}", _where, _what, True, _config(_c))
-    _answers(f"synth_{_suffix}", _where, _what, True, lambda o, d, q: ensemble.search(ensemble.build(synthesis.chosen(synthesis.advise(o, d, q)), o, d), q))
+    _answers(f"synth_{_suffix}", _where, _what, True, lambda o, d, q: ensemble.search(ensemble.build(synthesis.chosen(synthesis.advise(o, d, q, k=5, rounds=2)), o, d), q))
 _answers("base_chain_base", SESSIONS, "base", True, _layout("base", {"strategy": "chain"}))
 _answers("hier_binary_base", SESSIONS, "base", True, _layout("hier_postings", {"strategy": "binary"}, m=4))
 _answers("hier_merge_base", SESSIONS, "base", True, _layout("hier_postings", {"strategy": "merge"}, m=4))
