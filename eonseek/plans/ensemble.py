@@ -89,30 +89,26 @@ def _split(ensemble: Ensemble, queries: DataFrame, dedupe: str) -> DataFrame:
 
 
 def _refine(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
-    """From the leaf of the rarest elements on, candidates are narrowed leaf by leaf; a query skips leaves that hold none of its elements."""
+    """From the leaf of the rarest elements on, candidates are narrowed leaf by leaf; a leaf that holds none of a query's
+    elements leaves its candidates as they are.
+
+    A step lays the candidates so far beside the leaf's own finds and keeps, in one aggregation, what both have
+    - or the finds alone where the query begins here - so each step's plan is read once.
+    """
     enc = by_rank(encode(queries, ensemble.dictionary), ensemble.ranges)
     current = None
     for i in range(len(ensemble.leaves) - 1, -1, -1):
         mine = enc.where(F.col("leaf") == i).drop("leaf")
         here = mine.groupBy("qid").agg(F.count("*").alias("here"))
-        narrowed = mine
-        if current is not None:
-            # Queries begun at rarer leaves bring their candidates; others start here.
-            begun = current.select("qid").distinct()
-            late = enc.where(F.col("leaf") > i).select("qid").distinct()
-            alive = mine.join(late, "qid", "left_anti").unionByName(mine.join(begun, "qid", "left_semi"))
-            narrowed = alive
-        c = layouts.candidates(ensemble.leaves[i], narrowed)
+        c = layouts.candidates(ensemble.leaves[i], mine)
         found = c.groupBy("qid", "oid").agg(F.count("*").alias("c")).join(here, "qid").where("c = here").select("qid", "oid")
         if current is None:
             current = found
             continue
-        late = enc.where(F.col("leaf") > i).select("qid").distinct().withColumn("late", F.lit(True))
-        fresh = found.join(late, "qid", "left_anti")
-        asked = here.select("qid").withColumn("asked", F.lit(True))
-        hit = found.withColumn("hit", F.lit(True))
-        kept = current.join(asked, "qid", "left").join(hit, ["qid", "oid"], "left").where("asked IS NULL OR hit").select("qid", "oid")
-        current = kept.unionByName(fresh)
+        flags = enc.groupBy("qid").agg(F.max(F.col("leaf") > i).alias("late"), F.max(F.col("leaf") == i).alias("asked"))
+        both = current.select("qid", "oid", F.lit(True).alias("old"), F.lit(False).alias("new")).unionByName(found.select("qid", "oid", F.lit(False).alias("old"), F.lit(True).alias("new")))
+        met = both.groupBy("qid", "oid").agg(F.max("old").alias("old"), F.max("new").alias("new"))
+        current = met.join(flags, "qid").where("IF(late, old AND (new OR NOT asked), new)").select("qid", "oid")
     return current
 
 
