@@ -57,7 +57,7 @@ def worst_degradation(df: DataFrame, value: str, reference: str) -> DataFrame:
 
 def rollup_gains(df: DataFrame) -> DataFrame:
     """Mean gains by (collection, workload), by collection and over all."""
-    return df.rollup("collection", "workload").agg(F.round(F.avg("gain"), 6).alias("gain"), F.count("*").alias("n"))
+    return df.rollup("collection", "workload").agg(F.round(F.avg("gain"), 4).alias("gain"), F.count("*").alias("n"))
 
 
 def gain_matrix(df: DataFrame, traits: list[str]) -> DataFrame:
