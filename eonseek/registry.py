@@ -95,6 +95,11 @@ for _name in W.TYPES:
 _answers("answers_plain_draw", SESSIONS, "random", False, _layout("base"))
 for _name in ("mix_mhs_fll", "skew_mls_fhl"):
     _answers(f"answers_{_name}", DOCS, _name, True, _layout("hier_postings"))
+# Anchored draws leave out frequency classes and start windows; these keep both, and are often without answers.
+for _name in W.TYPES:
+    _answers(f"answers_{_name}_plain_draw", DOCS, _name, False, _layout("base"))
+for _name in W.MIXES:
+    _answers(f"answers_{_name}_plain_draw", DOCS, _name, False, _layout("hier_postings"))
 
 # ---------------------------------------------------------------- layouts, strategies, ensembles
 

@@ -343,6 +343,34 @@ def test_registered_queries_match_sql(spark, sf, duck, name):
     assert plain(registry.QUERIES[name](spark, sf).toPandas()) == plain(duck.sql(registry.ORACLES[name]).df())
 
 
+@pytest.mark.parametrize("name", ["low", "high", "mls", "hot_cold", "skew_mls_fhl"])
+def test_registered_answers_keep_class_and_window(duck, name):
+    w = {**W.TYPES, **W.MIXES}[name]
+    sql = registry.ORACLES[f"answers_{name}_plain_draw"]
+    assert sql.endswith(W.ANSWERS_SQL)
+    seen = duck.sql(sql.removesuffix(W.ANSWERS_SQL) + "SELECT q.qid, any_value((q_start - lo) / (hi - lo + 1)) AS at, any_value(m.n) AS n, list(freq) FILTER (freq IS NOT NULL) AS freq FROM q CROSS JOIN m LEFT JOIN (SELECT qid, unnest(psi) AS element FROM q) z ON z.qid = q.qid LEFT JOIN d ON d.element = z.element GROUP BY q.qid").fetchall()
+    assert len(seen) == registry.N_QUERIES and any(x[3] for x in seen)
+    for qid, at, n, freq in seen:
+        edge = 0
+        for t, weight in w.parts:
+            edge += weight
+            if qid % w.weight < edge:
+                break
+        low = math.ceil(round(t.freq[0] / 100 * n, 9)) if t.freq[0] else 0
+        assert all(low < f <= max(1, math.ceil(round(t.freq[1] / 100 * n, 9))) for f in freq or [])
+        assert t.start[0] / 100 - 1 / n <= at <= t.start[1] / 100
+
+
+def test_every_workload_is_answered_as_drawn():
+    assert all(f"answers_{n}_plain_draw" in registry.QUERIES and f"answers_{n}_plain_draw" in registry.ORACLES for n in {**W.TYPES, **W.MIXES})
+    assert registry.ORACLES["answers_low_plain_draw"] != registry.ORACLES["answers_high_plain_draw"]
+
+
+@pytest.mark.parametrize("name", ["answers_few_plain_draw", "answers_fls_plain_draw", "answers_hot_cold_plain_draw", "answers_skew_mls_fhl_plain_draw"])
+def test_plain_draws_match_sql(spark, sf, duck, name):
+    assert rows(registry.QUERIES[name](spark, sf).select("qid", "oid")) == sorted(duck.sql(registry.ORACLES[name]).fetchall())
+
+
 def test_plans(chats):
     """No Cartesian product in indexed searches, and no exchange to drop replicas by reference values."""
     o, d, q, _ = chats
