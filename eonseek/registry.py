@@ -193,6 +193,16 @@ def interval_join(spark: SparkSession, folder: str) -> DataFrame:
     return joins.interval_join(left, right, *domain(o), 512).where(F.expr("l_oid DIV 100000 + 1 = r_oid DIV 100000")).select("l_oid", "r_oid", start.alias("start"), stop.alias("stop"))
 
 
+@register("interval_join_all", f"WITH a AS ({SQL[SESSIONS]}) SELECT l.oid AS oid, count(*) AS n, sum(least(l.t_end, r.t_end) - greatest(l.t_start, r.t_start))::BIGINT AS shared FROM a l JOIN a r ON l.t_start <= r.t_end AND r.t_start <= l.t_end GROUP BY l.oid")
+def interval_join_all(spark: SparkSession, folder: str) -> DataFrame:
+    """Of each session the sessions that overlap it, whosever they are and itself too, and the seconds shared, over all pairs of the cell join."""
+    o, _ = collection(spark, folder, SESSIONS)
+    left = o.select(F.col("oid").alias("l_oid"), F.col("t_start").alias("l_start"), F.col("t_end").alias("l_end"))
+    right = o.select(F.col("oid").alias("r_oid"), F.col("t_start").alias("r_start"), F.col("t_end").alias("r_end"))
+    start, stop = intersection(F.col("l_start"), F.col("l_end"), F.col("r_start"), F.col("r_end"))
+    return joins.interval_join(left, right, *domain(o), 512).groupBy(F.col("l_oid").alias("oid")).agg(F.count("*").alias("n"), F.sum(stop - start).alias("shared"))
+
+
 @register("as_of_orders", "SELECT o_orderkey, o_custkey, (SELECT max_by(p.o_totalprice, p.o_orderkey) FROM orders p WHERE p.o_custkey = o.o_custkey AND p.o_orderkey < o.o_orderkey) AS previous_price FROM orders o")
 def as_of_orders(spark: SparkSession, folder: str) -> DataFrame:
     """Each order with the price of its customer's order before, by the as-of join on order keys."""

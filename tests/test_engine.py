@@ -371,6 +371,16 @@ def test_plain_draws_match_sql(spark, sf, duck, name):
     assert rows(registry.QUERIES[name](spark, sf).select("qid", "oid")) == sorted(duck.sql(registry.ORACLES[name]).fetchall())
 
 
+def test_whole_interval_join(spark, sf):
+    """Brute force over all pairs of sessions, of one user and of any two."""
+    o = [(r.oid, r.t_start, r.t_end) for r in registry.COLLECTIONS[registry.SESSIONS](spark, sf).collect()]
+    want = []
+    for oid, a, b in o:
+        shared = [min(b, y) - max(a, x) for _, x, y in o if x <= b and a <= y]
+        want.append((oid, len(shared), sum(shared)))
+    assert rows(registry.QUERIES["interval_join_all"](spark, sf).select("oid", "n", "shared")) == sorted(want)
+
+
 def test_plans(chats):
     """No Cartesian product in indexed searches, and no exchange to drop replicas by reference values."""
     o, d, q, _ = chats
