@@ -10,12 +10,14 @@ from pyspark.sql import DataFrame
 
 from ._text import byte_batches, mix64, slim, text_buffers
 
-#: Phrase names of this level and above are reported; a level shortens a string two- to fourfold or so.
+#: The sketch has the phrase names of this level; a level shortens a string two- to fourfold or so.
 SKETCH_LEVEL = 5
+#: Names of this level and above are reported with their level; its phrases have about two words.
+LOWEST_LEVEL = 3
 #: Rounds of label reduction: 64-bit names have labels below 128, then 14, 8, 6.
 ROUNDS = 4
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
-SCHEMA = "doc_id long, levels int, root long, sketch array<long>"
+SCHEMA = "doc_id long, levels int, root long, sketch array<long>, phrases array<struct<level: int, name: long>>"
 
 
 def _low_bit(x: np.ndarray) -> np.ndarray:
@@ -89,11 +91,15 @@ def parse_level(names: np.ndarray, first: np.ndarray, level: int) -> tuple[np.nd
     return _name(names, start, level), np.searchsorted(start, first)
 
 
-def fingerprint_batch(data: np.ndarray, offsets: np.ndarray, sketch_level: int = SKETCH_LEVEL) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """(levels, root, sketches) of each document of a batch; empty ones have 0 levels and root 0."""
+def parse_batch(data: np.ndarray, offsets: np.ndarray, lowest: int) -> tuple[np.ndarray, np.ndarray, list[tuple[int, np.ndarray, np.ndarray]]]:
+    """(levels, root, parts) of a batch; empty documents have 0 levels and root 0.
+
+    A part is (level, document of each phrase, name of each phrase), one for each level from lowest up, and
+    before that for the documents that end there.
+    """
     n = len(offsets) - 1
     levels, root = np.zeros(n, dtype=np.int32), np.zeros(n, dtype=np.uint64)
-    sketches: list[np.ndarray] = [np.zeros(0, dtype=np.int64)] * n
+    parts: list[tuple[int, np.ndarray, np.ndarray]] = []
     live = np.flatnonzero(np.diff(offsets) > 0)
     names = mix64(data.astype(np.uint64) + np.uint64(1))
     first = offsets[live]
@@ -101,9 +107,10 @@ def fingerprint_batch(data: np.ndarray, offsets: np.ndarray, sketch_level: int =
     while len(live):
         size = np.diff(np.append(first, len(names)))
         over = size == 1
-        if level == sketch_level or over.any() and level < sketch_level:
-            for d, f, s in zip(live, first, size, strict=True) if level == sketch_level else zip(live[over], first[over], size[over], strict=True):
-                sketches[d] = np.unique(names[f : f + s].view(np.int64))
+        if level >= lowest:
+            parts.append((level, np.repeat(live, size), names))
+        elif over.any():
+            parts.append((level, live[over], names[first[over]]))
         if over.any():
             levels[live[over]], root[live[over]] = level, names[first[over]]
             keep = np.repeat(~over, size)
@@ -113,29 +120,72 @@ def fingerprint_batch(data: np.ndarray, offsets: np.ndarray, sketch_level: int =
                 break
         level += 1
         names, first = parse_level(names, first, level)
-    return levels, root, sketches
+    return levels, root, parts
+
+
+def _distinct(doc: np.ndarray, level: np.ndarray, name: np.ndarray) -> np.ndarray:
+    """Positions of one of each (document, level, name), in this order."""
+    order = np.lexsort((name, level, doc))
+    d, v, x = doc[order], level[order], name[order]
+    new = np.ones(len(order), dtype=bool)
+    new[1:] = (d[1:] != d[:-1]) | (v[1:] != v[:-1]) | (x[1:] != x[:-1])
+    return order[new]
+
+
+def _flat(parts: list[tuple[int, np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, level, name) of the distinct phrases of parts."""
+    if not parts:
+        return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int32), np.zeros(0, dtype=np.int64)
+    doc, name = np.concatenate([d for _, d, _ in parts]), np.concatenate([x for _, _, x in parts]).view(np.int64)
+    level = np.repeat(np.array([k for k, _, _ in parts], dtype=np.int32), [len(d) for _, d, _ in parts])
+    at = _distinct(doc, level, name)
+    return doc[at], level[at], name[at]
+
+
+def fingerprint_batch(data: np.ndarray, offsets: np.ndarray, sketch_level: int = SKETCH_LEVEL) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """(levels, root, sketches) of each document of a batch; empty ones have 0 levels and root 0."""
+    levels, root, parts = parse_batch(data, offsets, sketch_level)
+    doc, _, name = _flat([p for p in parts if p[0] <= sketch_level])
+    return levels, root, np.split(name, np.searchsorted(doc, np.arange(1, len(levels)))) if len(levels) else []
+
+
+def phrase_batch(data: np.ndarray, offsets: np.ndarray, lowest: int = LOWEST_LEVEL) -> list[set[tuple[int, int]]]:
+    """The (level, name) pairs of each document of a batch."""
+    levels, _, parts = parse_batch(data, offsets, lowest)
+    out: list[set[tuple[int, int]]] = [set() for _ in levels]
+    for d, k, x in zip(*(c.tolist() for c in _flat(parts)), strict=True):
+        out[d].add((k, x))
+    return out
 
 
-def fingerprints(docs: DataFrame, sketch_level: int = SKETCH_LEVEL, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, levels, root, sketch) for every row.
+def fingerprints(docs: DataFrame, sketch_level: int = SKETCH_LEVEL, id_col: str = "doc_id", text_col: str = "text", lowest: int = LOWEST_LEVEL) -> DataFrame:
+    """(doc_id, levels, root, sketch, phrases) for every row.
 
     The text's UTF-8 bytes are parsed level by level: runs of a name are merged, coin tossing gives
     neighbours different small labels, phrases are cut at labels' local minima, and a phrase's name is a hash
     of the names in it, the same in every document and on every machine.  root is the name of the whole text
     (equal texts have equal roots); sketch is the sorted set of phrase names at sketch_level (of the last level
-    of a text that ends before), which documents with a common passage share wherever it stands in them.
+    of a text that ends before); phrases are the distinct names of every level from lowest up, each with its
+    level.  Documents with a common passage share the names of the phrases that lie clear of the passage's
+    ends, wherever it stands in them: short passages those of low levels, long ones those of high levels too.
 
-    Narrow: numpy over Arrow batches, no shuffle.  Null and empty texts have 0 levels, root 0 and an empty
-    sketch; null and repeated ids keep their rows; an empty table gives an empty result; a text is parsed whole.
+    Narrow: numpy over Arrow batches, no shuffle.  Null and empty texts have 0 levels, root 0, an empty
+    sketch and no phrases; null and repeated ids keep their rows; an empty table gives an empty result; a text
+    is parsed whole.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in byte_batches(whole, "text", 1 << 20):
-                levels, root, sketches = fingerprint_batch(*text_buffers(batch.column(1)), sketch_level)
-                offsets = np.concatenate([[0], np.cumsum([len(s) for s in sketches])]).astype(np.int32)
-                flat = np.concatenate(sketches) if sketches else np.zeros(0, dtype=np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(levels), pa.array(root.view(np.int64)), pa.ListArray.from_arrays(offsets, flat)], names=["doc_id", "levels", "root", "sketch"])
+                levels, root, parts = parse_batch(*text_buffers(batch.column(1)), min(lowest, sketch_level))
+                doc, level, name = _flat(parts)
+                last = level == np.minimum(sketch_level, levels[doc])
+                told = level >= np.minimum(lowest, levels[doc])
+                edges = np.arange(len(levels) + 1)
+                sketch = pa.ListArray.from_arrays(np.searchsorted(doc[last], edges).astype(np.int32), name[last])
+                pairs = pa.StructArray.from_arrays([level[told], name[told]], names=["level", "name"])
+                phrases = pa.ListArray.from_arrays(np.searchsorted(doc[told], edges).astype(np.int32), pairs)
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(levels), pa.array(root.view(np.int64)), sketch, phrases], names=["doc_id", "levels", "root", "sketch", "phrases"])
 
     return slim(docs, id_col, text_col).mapInArrow(run, SCHEMA)
 

@@ -307,6 +307,25 @@ def test_fingerprint_names_ignore_batch_and_odd(spark):
     assert len(got) == len(ODD) and sum(r.root == 0 for r in got) == 2 and fingerprints.fingerprints(table(spark, [])).count() == 0
 
 
+def test_fingerprints_share_short_passages(spark, corpus):
+    """Passages of 51 words in two unrelated texts, and texts of 20 words inside long ones, at production parameters."""
+    rng = random.Random(3)
+    texts = [r.text for r in corpus.where("n_chars > 1500").orderBy("doc_id").limit(60).collect()]
+    made, passages = [], 30
+    for _ in range(passages):
+        p, a, b = (t.split() for t in rng.sample(texts, 3))
+        i, x, y = rng.randrange(len(p) - 51), rng.randrange(len(a)), rng.randrange(len(b))
+        made += [" ".join(a), " ".join(b), " ".join(a[:x] + p[i : i + 51] + a[x:]), " ".join(b[:y] + p[i : i + 51] + b[y:]), " ".join(p[i : i + 20]), " ".join(p)]
+    got = fingerprints.fingerprints(table(spark, list(enumerate(made)))).orderBy("doc_id").collect()
+    named = [{(x.level, x.name) for x in r.phrases} for r in got]
+    shared = [bool((named[k + 2] & named[k + 3]) - (named[k] & named[k + 1])) for k in range(0, len(named), 6)]
+    assert sum(shared) >= passages - 1
+    assert sum(bool(named[k + 4] & named[k + 5]) for k in range(0, len(named), 6)) >= passages - 2
+    for r, own in zip(got, named, strict=True):
+        assert {x for k, x in own if k == min(r.levels, fingerprints.SKETCH_LEVEL)} == set(r.sketch) and (r.levels, r.root) in own
+        assert {k for k, _ in own} == set(range(min(r.levels, fingerprints.LOWEST_LEVEL), r.levels + 1)) and len(r.phrases) == len(own)
+
+
 # ---------------------------------------------------------------- 10 HTML
 
 
