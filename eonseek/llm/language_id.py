@@ -28,8 +28,9 @@ def train(docs: DataFrame, dict_bytes: int = DICT_BYTES, sample_docs: int = SAMP
     """A raw-content dictionary for each label, from a bounded sample of the labelled rows.
 
     Of each language about sample_docs documents are taken, those with the least hashes of their texts (of
-    many languages fewer, so that the driver gets at most 4096 texts of 4096 characters); each gives an
-    equal share of the dictionary.  The two passes read one column, and the text of hashed rows.
+    many languages fewer, so that the driver gets at most 4096 texts of 4096 characters), and each of them is in
+    the dictionary with its beginning, in the order of the hashes: all give the same number of bytes, but
+    those too short for it, whose rest goes to the others.  The two passes read one column, and the text of hashed rows.
     """
     rows = docs.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text")).where("lang IS NOT NULL AND text IS NOT NULL AND length(text) > 0")
     counts = {r["lang"]: r["n"] for r in docs.groupBy(F.col(lang_col).cast("string").alias("lang")).agg(F.count("*").alias("n")).where("lang IS NOT NULL").collect()}
@@ -39,17 +40,26 @@ def train(docs: DataFrame, dict_bytes: int = DICT_BYTES, sample_docs: int = SAMP
     if share is None:
         return {}
     h = F.pmod(F.xxhash64("text"), F.lit(resolution))
-    picked = rows.withColumn("h", h).where(F.col("h") < share[F.col("lang")]).select("lang", F.substring("text", 1, 4096).alias("text")).distinct().collect()
+    picked = rows.withColumn("h", h).where(F.col("h") < share[F.col("lang")]).select("lang", "h", F.substring("text", 1, 4096).alias("text")).distinct().collect()
+    picked.sort(key=lambda r: (r["h"], r["text"]))
     out = {}
     for lang in sorted(counts):
-        texts = sorted({normalise(r["text"]) for r in picked if r["lang"] == lang} - {b""})
-        quota = max(256, dict_bytes // max(1, len(texts)) + 1)
-        body = b" ".join(t[:quota] for t in texts)
-        if body:
-            out[lang] = body[-dict_bytes:]
+        texts = list(dict.fromkeys(t for r in picked if r["lang"] == lang and (t := normalise(r["text"]))))
+        if body := b" ".join(_shares(texts, dict_bytes)):
+            out[lang] = body
     return out
 
 
+def _shares(texts: list[bytes], room: int) -> list[bytes]:
+    """Equal beginnings of texts that fill room bytes with a space between each two; short texts leave theirs to the rest."""
+    left, out = room + 1, dict.fromkeys(range(len(texts)), b"")
+    order = sorted(out, key=lambda i: len(texts[i]))
+    for k, i in enumerate(order):
+        out[i] = texts[i][: max(0, left // (len(order) - k) - 1)]
+        left -= len(out[i]) + 1
+    return [t for t in out.values() if t]
+
+
 def _compressors(dicts: dict[str, bytes], level: int) -> list:
     key = (level, *sorted(dicts.items()))
     if key not in _coders:

@@ -186,6 +186,14 @@ def test_language_id_odd(spark):
     assert language_id.identify(table(spark, []), dicts).count() == 0
 
 
+def test_language_id_dictionary_has_every_sampled_text(spark):
+    words = ["".join("abcdefghij"[int(c)] for c in f"{i:03}") for i in range(300)]
+    dicts = language_id.train(table(spark, [(i, f"{w} {'zyxw ' * (2 if i % 3 else 200)}") for i, w in enumerate(words)]))
+    assert all(w.encode() in dicts["en"] for w in words) and len(dicts["en"]) <= language_id.DICT_BYTES
+    shares = language_id._shares([b"a" * 100, b"b", b"c" * 50], 62)
+    assert [len(x) for x in shares] == [30, 1, 29] and len(b" ".join(shares)) == 62
+
+
 # ---------------------------------------------------------------- 6 near-duplicates
 
 
