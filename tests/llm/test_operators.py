@@ -236,6 +236,13 @@ def test_groups_and_odd(spark):
     assert minhash_dedup.near_pairs(table(spark, [])).count() == 0
 
 
+def test_rows_with_one_id_keep_their_own_groups(spark):
+    copy, other = " ".join(f"w{i}" for i in range(80)), " ".join(f"u{i}" for i in range(80))
+    made = [(1, copy), (2, copy + " more"), (2, other), (3, "quite another text of few words"), (4, other + " more"), (4, other)]
+    kept = minhash_dedup.drop_near_duplicates(table(spark, made)).collect()
+    assert sorted((r.doc_id, r.text) for r in kept) == sorted([made[0], made[2], made[3]])
+
+
 # ---------------------------------------------------------------- 8 repeated passages
 
 
