@@ -120,15 +120,18 @@ def decide(size: list[int], langs: list[str], min_margin: float) -> tuple[str |
     return langs[order[0]], margin, margin >= min_margin and margin > 0
 
 
-def keep_identified(docs: DataFrame, dicts: dict[str, bytes], min_margin: float = MIN_MARGIN, text_col: str = "text") -> DataFrame:
-    """The rows of docs that identify() accepts, all their columns as they are."""
+def keep_identified(docs: DataFrame, dicts: dict[str, bytes], min_margin: float = MIN_MARGIN, text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """The rows of docs that identify() accepts, with the language decided in lang_col, if docs has it; other columns as they are."""
     langs = sorted(dicts)
     names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at = names.index(text_col)
         for batch in batches:
-            ok = [decide(sizes(t.as_py(), dicts), langs, min_margin)[2] for t in batch.column(at)]
-            yield batch.filter(pa.array(ok, pa.bool_()))
+            found = [decide(sizes(t.as_py(), dicts), langs, min_margin) for t in batch.column(at)]
+            if lang_col in names:
+                k = names.index(lang_col)
+                batch = batch.set_column(k, batch.schema.field(k).name, pa.array([x[0] for x in found], pa.string()))
+            yield batch.filter(pa.array([x[2] for x in found], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)

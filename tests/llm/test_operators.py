@@ -6,6 +6,7 @@ import re
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from eonseek.llm import bpe, decontaminate, fingerprints, html_extract, language_id, minhash_dedup, packing, sharding, suffix_dedup, token_counts
 from eonseek.llm._text import span_hashes, text_buffers, words
@@ -194,6 +195,15 @@ def test_language_id_dictionary_has_every_sampled_text(spark):
     assert [len(x) for x in shares] == [30, 1, 29] and len(b" ".join(shares)) == 62
 
 
+def test_kept_documents_have_the_language_decided(spark, corpus):
+    dicts = language_id.train(corpus)
+    want = {r.doc_id: r.language for r in language_id.identify(corpus, dicts).where("accepted").collect()}
+    wrong = corpus.withColumn("lang", F.lit("xx"))
+    kept = language_id.keep_identified(wrong, dicts)
+    assert kept.dtypes == wrong.dtypes and {r.doc_id: r.lang for r in kept.collect()} == want
+    assert {r.doc_id for r in language_id.keep_identified(wrong.drop("lang"), dicts).collect()} == want.keys()
+
+
 # ---------------------------------------------------------------- 6 near-duplicates
 
 
