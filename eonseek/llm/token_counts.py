@@ -14,6 +14,8 @@ from . import bpe
 from ._text import safe_checkpoint, slim
 
 CHUNK_CHARS, OVERLAP_CHARS = 32_768, 256
+#: Times by which overlaps grow where neighbours share no boundary.
+WIDEN = 8
 
 #: Where a letter is followed by something other than a letter, every alternative of the pattern ends: no
 #: pre-token holds a letter and a non-letter behind it, whatever stands to the left.  What follows such a
@@ -38,6 +40,21 @@ def boundaries(text: str, ids: np.ndarray, width: np.ndarray, lo: int, hi: int)
     return found
 
 
+def _cut_chunks(stride: int, overlap: int):
+    """Chunks of whole texts, in time that grows with the text alone: a column's substr would begin anew for each chunk."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for key, text in zip(batch.column(0), batch.column(1), strict=True):
+                text = text.as_py()
+                n = -(-max(len(text) - overlap, 1) // stride)
+                for a in range(0, n, 64):
+                    at = range(a, min(n, a + 64))
+                    yield pa.RecordBatch.from_arrays([pa.array([key.as_py()] * len(at)), pa.array(at, pa.int32()), pa.array([n] * len(at), pa.int32()), pa.array([text[i * stride : i * stride + stride + overlap] for i in at])], names=["doc_key", "chunk", "n_chunks", "text"])
+
+    return run
+
+
 def _encode_chunks(path: str, stride: int, overlap: int):
     schema_names = ["doc_key", "chunk", "n_chunks", "tokens", "head", "tail"]
     point = pa.list_(pa.struct([("p", pa.int64()), ("t", pa.int64())]))
@@ -62,11 +79,8 @@ def _encode_chunks(path: str, stride: int, overlap: int):
 
 def _spliced(long_docs: DataFrame, path: str, stride: int, overlap: int) -> DataFrame:
     """(doc_key, n_tokens or null where some neighbours share no proven boundary)."""
-    n = F.ceil(F.greatest(F.col("n_chars") - F.lit(overlap), F.lit(1)) / F.lit(stride)).cast("int")
     chunks = (
-        long_docs.withColumn("n_chunks", n)
-        .withColumn("chunk", F.explode(F.sequence(F.lit(0), F.col("n_chunks") - 1)))
-        .select("doc_key", "chunk", "n_chunks", F.col("text").substr(F.col("chunk") * stride + 1, F.lit(stride + overlap)).alias("text"))
+        long_docs.mapInArrow(_cut_chunks(stride, overlap), "doc_key string, chunk int, n_chunks int, text string")
         .repartition("doc_key", "chunk")  # spreads one document over the cluster
         .dropDuplicates(["doc_key", "chunk"])
     )
@@ -89,7 +103,7 @@ def count_tokens(docs: DataFrame, vocabulary: str | None = None, chunk_chars: in
     Texts up to chunk_chars + overlap_chars are encoded where they are.  Longer ones are exploded into
     chunks, spread over the cluster by (document, chunk), and encoded with the positions of tokens in the
     overlaps.  Neighbours are spliced at the first place that is a token boundary in both encodings and
-    stable by STABLE; documents without one are encoded again with overlaps of twice the size, until the
+    stable by STABLE; documents without one are encoded again with overlaps WIDEN times as wide, until the
     overlap holds the whole text.  Only chunks of long documents and counts are shuffled.
 
     Null and empty texts have 0 tokens; null and repeated ids stay, one row for each input row; an empty
@@ -112,13 +126,13 @@ def count_tokens(docs: DataFrame, vocabulary: str | None = None, chunk_chars: in
     while True:
         # The chunk grows with the overlap, which so stays a bounded share of the work.
         stride = max(chunk_chars, overlap)
-        got = safe_checkpoint(_spliced(todo.select("doc_key", "n_chars", "text"), path, stride, overlap))
+        got = safe_checkpoint(_spliced(todo.select("doc_key", "text"), path, stride, overlap))
         good = got.where("n_tokens IS NOT NULL")
         counted = good if counted is None else counted.unionByName(good)
         keys = got.where("n_tokens IS NULL").select("doc_key")
         if keys.isEmpty():
             break
-        overlap *= 2
+        overlap *= WIDEN
         todo = big.join(keys, "doc_key", "left_semi")
     return short.unionByName(big.select("doc_id", "doc_key").join(counted, "doc_key").select("doc_id", "n_tokens"))
 
@@ -143,5 +157,5 @@ def count_resynced(text: str, coder: bpe.BPE, chunk_chars: int, overlap_chars: i
             total += tail[both[0]] - head[both[0]]
         if ok:
             return total + len(ids[-1]), widened
-        overlap, widened = overlap * 2, widened + 1
+        overlap, widened = overlap * WIDEN, widened + 1
 
