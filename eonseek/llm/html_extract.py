@@ -25,7 +25,10 @@ BLOCK = frozenset(
     """address article aside blockquote body br caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html legend li main
     menu nav ol p pre section summary table tbody td tfoot th thead tr ul""".split()
 )
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|</?([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_NAME = re.compile(r"</?([a-zA-Z][a-zA-Z0-9:-]*)")
+#: A tag without < or > in quoted values; possessive, so that a failure costs what lies before the next < alone.
+_USUAL = re.compile(r"</?([a-zA-Z][a-zA-Z0-9:-]*+)(?:[^<>\"']++|\"[^\"<>]*+\"|'[^'<>]*+')*+>")
+_EVENT = re.compile("[>\"']")
 _CLOSE = {t: re.compile(rf"</{t}\s*>", re.I) for t in SKIP}
 _WORD = re.compile(r"[^\W\d_]+")
 _SPACE = re.compile(r"\s+")
@@ -48,67 +51,119 @@ class Rules:
 class Block:
     text: str
     link_chars: int
-    path: str
     heading: bool
-    label: str = ""
+
+
+class Scanner:
+    """Tags of a page from left to right, in time that grows with the page alone, however broken it is.
+
+    A tag ends at the first > outside quotes; a < from which there is none is text.  Scans that reach an opening
+    quote at the same place go on alike, so a quote from which the end was not found is never scanned again.
+    """
+
+    def __init__(self, html: str):
+        self.html, self.size = html, len(html)
+        self.dead: set[int] = set()
+        self.looked, self.event = 0, -1  # no quote and no > in html[looked:event]
+        self.unclosed: set[str] = set()
+
+    def _first_event(self, at: int) -> int:
+        if not self.looked <= at <= self.event:
+            m = _EVENT.search(self.html, at)
+            self.looked, self.event = at, m.start() if m else self.size
+        return self.event
+
+    def _end_of_tag(self, at: int) -> int:
+        """Where the tag whose attributes begin at `at` ends, -1 if it doesn't."""
+        html, opened, at = self.html, [], self._first_event(at)
+        while at < self.size:
+            c = html[at]
+            if c == ">":
+                return at + 1
+            if at in self.dead:
+                break
+            opened.append(at)
+            close = html.find(c, at + 1)
+            if close < 0:
+                break
+            m = _EVENT.search(html, close + 1)
+            at = m.start() if m else self.size
+        self.dead.update(opened)
+        return -1
+
+    def next_tag(self, at: int) -> tuple[int, int, str, bool] | None:
+        """(start, end, name, closing) of the next tag, name "" of comments and declarations; None if there is none."""
+        html = self.html
+        while (start := html.find("<", at)) >= 0:
+            if m := _USUAL.match(html, start):
+                return start, m.end(), m.group(1).lower(), html[start + 1] == "/"
+            if html.startswith("<!--", start) or html.startswith("<![CDATA[", start):
+                mark = "-->" if html.startswith("<!--", start) else "]]>"
+                end = html.find(mark, start + 4 if mark == "-->" else start + 9)
+                return start, self.size if end < 0 else end + 3, "", False
+            if html.startswith(("<!", "<?"), start):
+                end = html.find(">", start)
+                return start, self.size if end < 0 else end + 1, "", False
+            m = _NAME.match(html, start)
+            if m and (end := self._end_of_tag(m.end())) >= 0:
+                return start, end, m.group(1).lower(), html[start + 1] == "/"
+            at = m.end() if m else start + 1
+        return None
+
+    def behind(self, tag: str, at: int) -> int:
+        """Where the next closing tag of that name ends, -1 if none follows."""
+        if tag in self.unclosed:
+            return -1
+        m = _CLOSE[tag].search(self.html, at)
+        if not m:
+            self.unclosed.add(tag)
+        return m.end() if m else -1
 
 
 def blocks(html: str) -> list[Block]:
     """Runs of text between block-level tags; scripts, styles, titles and comments are left out."""
     out: list[Block] = []
     parts: list[str] = []
-    state = {"links": 0, "link_chars": 0, "heading": 0}
-    trail: list[str] = []
+    links = link_chars = 0
+    heading = False
+    scan = Scanner(html)
 
     def flush() -> None:
         text = _SPACE.sub(" ", "".join(parts)).strip()
         if text:
-            out.append(Block(text, min(len(text), state["link_chars"]), ".".join(trail[-6:]), state["heading"] > 0))
+            out.append(Block(text, min(len(text), link_chars), heading))
         parts.clear()
-        state["link_chars"] = 0
 
-    def add(raw: str) -> None:
+    at = 0
+    while True:
+        found = scan.next_tag(at)
+        raw = html[at : found[0]] if found else html[at:]
         if raw:
             text = entities.unescape(raw) if "&" in raw else raw
             parts.append(text)
-            if state["links"]:
-                state["link_chars"] += len(_SPACE.sub(" ", text).strip())
-
-    at = 0
-    while True:
-        m = _TOKEN.search(html, at)
-        if not m:
-            add(html[at:])
+            if links:
+                link_chars += len(_SPACE.sub(" ", text).strip())
+        if not found:
             break
-        add(html[at : m.start()])
-        at = m.end()
-        tag = (m.group(1) or "").lower()
+        start, at, tag, closing = found
         if not tag:
             continue
-        closing = html.startswith("</", m.start())
         if tag in SKIP:
             # The head may hold nothing but skipped tags, which are dealt with one by one; its own text is none.
-            if not closing and tag != "head" and not m.group(0).endswith("/>"):
-                end = _CLOSE[tag].search(html, at)
+            if not closing and tag != "head" and html[at - 2] != "/":
+                end = scan.behind(tag, at)
                 # A skipped tag that is never closed ends at the next tag, so that it can't swallow the page.
-                at = end.end() if end else at
+                at = end if end >= 0 else at
             continue
         if tag == "a":
-            state["links"] = 0 if closing else 1
+            links = 0 if closing else 1
         elif tag in BLOCK:
             flush()
-            state["links"] = 0
+            links = link_chars = 0
             if tag in ("h1", "h2", "h3", "h4", "h5", "h6"):
-                state["heading"] = 0 if closing else 1
-            elif not closing:
-                state["heading"] = 0 if tag in ("p", "div", "li", "td", "article", "section") else state["heading"]
-            if tag not in ("br", "hr"):
-                if closing:
-                    if tag in trail:
-                        while trail and trail.pop() != tag:
-                            pass
-                else:
-                    trail.append(tag)
+                heading = not closing
+            elif not closing and tag in ("p", "div", "li", "td", "article", "section"):
+                heading = False
     flush()
     return out
 
@@ -204,4 +259,4 @@ def extract_pages(pages: DataFrame, rules: Rules = Rules(), id_col: str = "page_
             text, n, kept = zip(*got, strict=True) if got else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(text, pa.string()), pa.array(n, pa.int32()), pa.array(kept, pa.int32())], names=["page_id", "text", "n_blocks", "n_kept"])
 
-    return pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, SCHEMA)
+    return pages.select(F.col(id_col).try_cast("long").alias("page_id"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, SCHEMA)
