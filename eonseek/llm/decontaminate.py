@@ -131,12 +131,15 @@ def matcher(items: list[tuple[int, str]], rate: float) -> Matcher:
 
 
 def item_groups(benchmark: DataFrame, item_col: str = "item_id", text_col: str = "text", most: int = MAX_ITEM_BYTES) -> Iterator[list[tuple[int, str]]]:
-    """The benchmark's items in groups of bounded size, so that no group outgrows the driver or a worker."""
-    rows = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(text_col).cast("string").alias("text")).where("item_id IS NOT NULL AND text IS NOT NULL").distinct()
+    """The benchmark's items in groups of bounded size, so that no group outgrows the driver or a worker.
+
+    All texts of an item id are in one group, so that a document's least distance to them is known where it is found.
+    """
+    rows = benchmark.select(F.col(item_col).try_cast("long").alias("item_id"), F.col(text_col).cast("string").alias("text")).where("item_id IS NOT NULL AND text IS NOT NULL").distinct()
     total = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("b")).first()["b"]
     n = max(1, -(-2 * total // most)) if total > most else 1
     for g in range(n):
-        part = rows if n == 1 else rows.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == g)
+        part = rows if n == 1 else rows.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == g)
         got = sorted((r["item_id"], r["text"]) for r in part.collect())
         if got or g == 0:
             yield got
