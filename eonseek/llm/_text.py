@@ -109,8 +109,8 @@ def byte_batches(batch: pa.RecordBatch, column: str, most: int = 2 << 20) -> Ite
 
 
 def slim(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Only (doc_id, text), under those names and types."""
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    """Only (doc_id, text), under those names and types; an id that isn't a whole number counts as null."""
+    return docs.select(F.col(id_col).try_cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
 def row_key(id_col: str = "doc_id", text_col: str = "text") -> Column:
@@ -119,13 +119,16 @@ def row_key(id_col: str = "doc_id", text_col: str = "text") -> Column:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; one of our own only where none is set, as in tests."""
+    """The folder of spark.checkpoint.dir.  Where none is set, a local session - one process, as in tests - gets one of
+    its own; on a cluster that is an error, as a folder of one machine would be lost with it."""
     sc = spark.sparkContext
     where = sc._jsc.sc().getCheckpointDir()
     if where.isDefined():
         return where.get()
     given = spark.conf.get("spark.checkpoint.dir", None)
     if given is None:
+        if not sc.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all machines share")
         import tempfile
 
         given = tempfile.mkdtemp(prefix="eonseek-checkpoint-")

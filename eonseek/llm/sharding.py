@@ -12,7 +12,7 @@ TARGET_BYTES = 8 << 20
 
 def _with_prefix(docs: DataFrame, id_col: str, text_col: str, parts: int | None) -> DataFrame:
     size = F.coalesce(F.octet_length(F.col(text_col).cast("string")), F.lit(0)).cast("long")
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), size.alias("bytes"))
+    rows = docs.select(F.col(id_col).try_cast("long").alias("doc_id"), size.alias("bytes"))
     ranged = rows.repartitionByRange(parts, "doc_id", "bytes") if parts else rows.repartitionByRange("doc_id", "bytes")
     # Partition bounds are sampled; the written table fixes them, so a lost executor can't change them.
     ranged = safe_checkpoint(ranged.sortWithinPartitions("doc_id", "bytes").withColumn("part", F.spark_partition_id()))
@@ -44,9 +44,10 @@ def assign_shards(docs: DataFrame, target_bytes: int = TARGET_BYTES, n_shards: i
 
 
 def write_shards(docs: DataFrame, path: str, target_bytes: int = TARGET_BYTES, id_col: str = "doc_id") -> None:
-    """Writes docs (unique ids) to a folder per shard, sorted by id."""
-    shards = assign_shards(docs, target_bytes, id_col=id_col).select(F.col("doc_id").alias(id_col), "shard").dropDuplicates([id_col])
-    docs.join(shards, id_col).repartitionByRange("shard", id_col).sortWithinPartitions("shard", id_col).write.partitionBy("shard").parquet(path)
+    """Writes docs to a folder per shard, sorted by id; all rows of an id, and those without one, go where its first is."""
+    shards = assign_shards(docs, target_bytes, id_col=id_col).groupBy(F.col("doc_id").alias("_id")).agg(F.min("shard").alias("shard"))
+    placed = docs.drop("shard").join(shards, F.col(id_col).try_cast("long").eqNullSafe(F.col("_id"))).drop("_id")
+    placed.repartitionByRange("shard", id_col).sortWithinPartitions("shard", id_col).write.partitionBy("shard").parquet(path)
 
 
 ORACLE = f"""
