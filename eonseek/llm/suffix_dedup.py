@@ -13,6 +13,10 @@ from ._text import byte_batches, mix64, row_key, safe_checkpoint, slim, span_has
 
 MIN_WORDS, GRAM = 50, 10
 SHARD_WORDS = 150_000
+#: Contexts of an anchor from which on they are told apart by more than the anchor, and offsets of windows to it taken together then.
+HOT, OFFSETS = 20_000, 8
+#: Words of contexts in one Arrow batch.
+BATCH_WORDS = 4 << 20
 
 # ---------------------------------------------------------------- suffix arrays
 
@@ -128,8 +132,8 @@ def repeated_starts(contexts: list[np.ndarray], owners: list[int], least: int) -
 # ---------------------------------------------------------------- anchors
 
 
-def anchors(h: np.ndarray, first: np.ndarray, least: int = MIN_WORDS, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(document, gram hash, lo, hi): the windows of `least` words starting at lo..hi of a document whose least gram this is.
+def anchors(h: np.ndarray, first: np.ndarray, least: int = MIN_WORDS, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(document, gram hash, lo, hi, at): the windows of `least` words starting at lo..hi of a document whose least gram, at `at`, this is.
 
     Equal windows have equal least grams, wherever they stand; of equal grams in a window the first counts.
     """
@@ -137,7 +141,7 @@ def anchors(h: np.ndarray, first: np.ndarray, least: int = MIN_WORDS, gram: int
     span = least - gram + 1
     n = np.diff(first)
     if len(h) < least:
-        return empty, empty.astype(np.uint64), empty, empty
+        return empty, empty.astype(np.uint64), empty, empty, empty
     g = np.zeros(len(h) - gram + 1, dtype=np.uint64)
     for j in range(gram):
         g = mix64(g * np.uint64(0xD6E8FEB86659FD93) + h[j : j + len(g)])
@@ -153,13 +157,13 @@ def anchors(h: np.ndarray, first: np.ndarray, least: int = MIN_WORDS, gram: int
     inside = np.arange(len(best)) + least <= first[1:][doc]
     w, least_at, doc = np.flatnonzero(inside), best[inside], doc[inside]
     if not len(w):
-        return empty, empty.astype(np.uint64), empty, empty
+        return empty, empty.astype(np.uint64), empty, empty, empty
     new = np.ones(len(w), dtype=bool)
     new[1:] = (least_at[1:] != least_at[:-1]) | (doc[1:] != doc[:-1])
     at = np.flatnonzero(new)
     last = np.append(at[1:], len(w)) - 1
     d = doc[at]
-    return d, g[least_at[at]], w[at] - first[d], w[last] - first[d]
+    return d, g[least_at[at]], w[at] - first[d], w[last] - first[d], least_at[at] - first[d]
 
 
 def _word_hashes(batch: pa.RecordBatch, column: int) -> tuple[np.ndarray, np.ndarray]:
@@ -175,13 +179,45 @@ def _emit_anchors(least: int, gram: int):
         for whole in batches:
             for batch in byte_batches(whole, "text", 1 << 20):
                 h, first = _word_hashes(batch, 1)
-                d, f, lo, hi = anchors(h, first, least, gram)
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(d)), pa.array(f.view(np.int64)), pa.array(lo.astype(np.int32)), pa.array(hi.astype(np.int32))], names=["row", "anchor", "lo", "hi"])
+                d, f, lo, hi, at = anchors(h, first, least, gram)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(d)), pa.array(f.view(np.int64)), *(pa.array(x.astype(np.int32)) for x in (lo, hi, at))], names=["row", "anchor", "lo", "hi", "at"])
 
     return run
 
 
-def _emit_contexts(least: int):
+def split_hot(row: np.ndarray, anchor: np.ndarray, lo: np.ndarray, hi: np.ndarray, at: np.ndarray, h: np.ndarray, first: np.ndarray, least: int, offsets: int) -> tuple[np.ndarray, ...]:
+    """(row, anchor, lo, hi) of the same windows, under anchors that also know the words that windows of neighbouring offsets share.
+
+    Equal windows have their least gram at equal offsets, so they stay together; windows that merely have
+    the gram in common part, unless least - offsets + 1 words around it are the same.
+    """
+    out = []
+    for group in range(-(-least // offsets)):
+        near, far = group * offsets, min(least, (group + 1) * offsets) - 1
+        # Windows whose offset of the gram is near..far.
+        a, b = np.maximum(lo, at - far), np.minimum(hi, at - near)
+        on = np.flatnonzero(a <= b)
+        if not len(on):
+            continue
+        begin, size = first[row[on]] + at[on] - near, least - (far - near)
+        key = anchor[on].view(np.uint64) + np.uint64(group + 1)
+        for j in range(size):
+            key = mix64((key ^ h[begin + j]) * np.uint64(0xD6E8FEB86659FD93))
+        out.append((row[on], key.view(np.int64), a[on], b[on]))
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+
+
+def merged_contexts(row: np.ndarray, anchor: np.ndarray, lo: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(row, anchor, lo, end) with those of one row and anchor that overlap or touch made one; end is exclusive."""
+    order = np.lexsort((lo, anchor, row))
+    row, anchor, lo, end = row[order], anchor[order], lo[order], end[order]
+    new = np.ones(len(row), dtype=bool)
+    new[1:] = (row[1:] != row[:-1]) | (anchor[1:] != anchor[:-1]) | (lo[1:] > end[:-1])
+    start = np.flatnonzero(new)
+    return row[start], anchor[start], lo[start], end[np.append(start[1:], len(row)) - 1] if len(row) else end
+
+
+def _emit_contexts(least: int, offsets: int = OFFSETS):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in byte_batches(whole, "text", 1 << 20):
@@ -189,16 +225,26 @@ def _emit_contexts(least: int):
                 small = (h >> np.uint64(32)).astype(np.uint32).view(np.int32)
                 lists = batch.column(2)
                 flat = lists.flatten()
-                size = np.diff(lists.offsets.to_numpy())
-                row = np.repeat(np.arange(batch.num_rows), size)
-                lo = flat.field("lo").to_numpy().astype(np.int64)
-                count = flat.field("hi").to_numpy().astype(np.int64) - lo + least
-                at = np.concatenate([[0], np.cumsum(count)])
-                index = np.repeat(first[row] + lo - at[:-1], count) + np.arange(at[-1])
-                yield pa.RecordBatch.from_arrays(
-                    [flat.field("anchor"), batch.column(0).take(pa.array(row)), flat.field("lo"), pa.ListArray.from_arrays(at.astype(np.int32), small[index])],
-                    names=["anchor", "row", "lo", "words"],
-                )
+                row = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
+                lo, hi, at = (flat.field(k).to_numpy().astype(np.int64) for k in ("lo", "hi", "at"))
+                anchor, hot = flat.field("anchor").to_numpy(), flat.field("hot").to_numpy(zero_copy_only=False)
+                if hot.any():
+                    some = split_hot(row[hot], anchor[hot], lo[hot], hi[hot], at[hot], h, first, least, offsets)
+                    row, anchor, lo, hi = (np.concatenate([x[~hot], y]) for x, y in zip((row, anchor, lo, hi), some, strict=True))
+                # A text that repeats itself has a context at each of its words; as one they are no longer than it is.
+                row, anchor, lo, end = merged_contexts(row, anchor, lo, hi + least)
+                count = end - lo
+                total = np.concatenate([[0], np.cumsum(count)])
+                i = 0
+                while i < len(row):
+                    j = max(i + 1, int(np.searchsorted(total, total[i] + BATCH_WORDS, side="right")) - 1)
+                    off = total[i : j + 1] - total[i]
+                    index = np.repeat(first[row[i:j]] + lo[i:j] - off[:-1], count[i:j]) + np.arange(off[-1])
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(anchor[i:j]), batch.column(0).take(pa.array(row[i:j])), pa.array(lo[i:j].astype(np.int32)), pa.ListArray.from_arrays(off.astype(np.int32), small[index])],
+                        names=["anchor", "row", "lo", "words"],
+                    )
+                    i = j
 
     return run
 
@@ -250,28 +296,29 @@ def _shards(least: int, shard_words: int):
     return run
 
 
-def repeated_passages(docs: DataFrame, min_words: int = MIN_WORDS, gram: int = GRAM, shard_words: int = SHARD_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_passages(docs: DataFrame, min_words: int = MIN_WORDS, gram: int = GRAM, shard_words: int = SHARD_WORDS, hot: int = HOT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, start_word, end_word): the maximal stretches of words of which every min_words are in another document, too.
 
     Words are runs of letters and digits, lower-cased and counted from 0; end_word is exclusive.  Each window
     of min_words is known by its least hashed gram, its anchor, so equal windows meet at one anchor
-    wherever they stand.  Anchors of a single place are dropped; the contexts of the others - all windows of an
-    anchor - are gathered by anchor, identical ones of them once, and laid end to end in shards.  A shard's
+    wherever they stand.  Anchors of a single document are dropped; the contexts of the others - all windows of an
+    anchor, overlapping ones of a document as one - are gathered by anchor, identical ones of them once, and laid
+    end to end in shards.  Anchors of more than `hot` contexts are cut into finer ones, which know the words
+    that windows of nearly one offset have in common, too, so that no task gathers what only shares a phrase.  A shard's
     suffix array is built by induced sorting (types, leftmost-smaller substrings, recursion on their names, two
     linear scans), the common prefixes in text order; suffixes that share min_words with one of another
     document give the result.  Exact but for hash collisions; no passage, document or anchor is capped.
 
     Rows with equal id and text are one document; null and empty texts and those under min_words hold no
     passage; null ids are reported as null; repeats inside one document alone don't count; an empty table gives
-    an empty result.  An anchor in very many documents with ever different surroundings is one shard, in
-    memory of about 100 bytes a word.
+    an empty result.  What stays in one task are ever different surroundings of the same 43 words or more.
     """
     rows = slim(docs, id_col, text_col).where("text IS NOT NULL").withColumn("row", F.unhex(row_key()))
-    every = safe_checkpoint(rows.select("row", "text").mapInArrow(_emit_anchors(min_words, gram), "row binary, anchor long, lo int, hi int"))
-    shared = every.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
-    wanted = every.join(shared, "anchor", "left_semi").groupBy("row").agg(F.array_sort(F.collect_set(F.struct("lo", "hi", "anchor"))).alias("at"))
+    every = safe_checkpoint(rows.select("row", "text").mapInArrow(_emit_anchors(min_words, gram), "row binary, anchor long, lo int, hi int, at int"))
+    shared = every.groupBy("anchor").agg(F.min(F.xxhash64("row")).alias("a"), F.max(F.xxhash64("row")).alias("b"), F.count("*").alias("n")).where("a <> b").select("anchor", (F.col("n") > hot).alias("hot"))
+    wanted = every.join(shared, "anchor").groupBy("row").agg(F.collect_set(F.struct("lo", "hi", "anchor", "at", "hot")).alias("places"))
     texts = rows.select("row", "text").join(wanted, "row").dropDuplicates(["row"])
-    contexts = texts.select("row", "text", "at").mapInArrow(_emit_contexts(min_words), "anchor long, row binary, lo int, words array<int>")
+    contexts = texts.select("row", "text", "places").mapInArrow(_emit_contexts(min_words), "anchor long, row binary, lo int, words array<int>")
     found = contexts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_shards(min_words, shard_words), "row binary, start_word int, end_word int")
     order = Window.partitionBy("row").orderBy("start_word", "end_word")
     reach = F.max("end_word").over(order.rowsBetween(Window.unboundedPreceding, -1))
