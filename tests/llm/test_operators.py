@@ -2,6 +2,7 @@
 
 import random
 import re
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -61,6 +62,41 @@ def test_packing_odd(spark):
         packing.pack(table(spark, []), max_length=12)
 
 
+#: Ten million characters each that no tokenizer's pattern or regular expression may stumble over.
+HUGE = [" " * 10_000_000, "\n" * 10_000_000, "a" * 10_000_000, "<svg " * 1_000_000, "word" + " " * 2_000_000 + "word"]
+
+
+def test_white_space_by_rule_equals_the_pattern(monkeypatch):
+    coder, rng = bpe.load(bpe.default_vocabulary()), random.Random(1)
+    monkeypatch.setattr(bpe, "RUN", 4)
+    monkeypatch.setattr(bpe, "_BLOCK", re.compile(f"[{bpe._WHITE}]{{2}}"))
+    monkeypatch.setattr(bpe, "_LONG", re.compile(f"[{bpe._WHITE}]{{4,}}"))
+    white, other = "\t\n\r \x0b\x0c\x85\xa0\u3000\u2003", ["a", "'s", "7", "!", "\x1c", "\u200b", "\u65e5"]
+    for _ in range(3000):
+        text = "".join(rng.choice(other) if rng.random() < 0.5 else rng.choice(white) * rng.randint(1, 9) for _ in range(rng.randint(1, 14)))
+        assert coder.tokens(text) == coder.core.encode_ordinary(text), repr(text)
+
+
+def test_huge_texts_are_packed_and_counted(spark):
+    coder = bpe.load(bpe.default_vocabulary())
+    want = [coder.count(t) for t in HUGE]
+    assert want[0] == 10_000_000 and all(want)
+    for i, (t, n) in enumerate(zip(HUGE, want, strict=True)):
+        docs = table(spark, [(i, t)])
+        assert packing.pack(docs).agg(F.sum("length")).first()[0] == n
+    some = [HUGE[1], "b" * 1_000_000, HUGE[4]]
+    assert [r.n_tokens for r in token_counts.count_tokens(table(spark, list(enumerate(some)))).orderBy("doc_id").collect()] == [coder.count(t) for t in some]
+
+
+def test_buckets_on_disk(spark, corpus, tmp_path):
+    packed = packing.pack(corpus)
+    packing.write_buckets(packed, str(tmp_path / "b"))
+    back = spark.read.parquet(str(tmp_path / "b"))
+    sizes = {r.bucket: (r.sequences, r.tokens) for r in packing.bucket_sizes(back).collect()}
+    assert sizes == {r.bucket: (r.sequences, r.tokens) for r in packing.bucket_sizes(packed).collect()}
+    assert all(tokens == sequences << bucket for bucket, (sequences, tokens) in sizes.items())
+
+
 # ---------------------------------------------------------------- 2 sharding
 
 
@@ -84,6 +120,13 @@ def test_sharding_odd(spark, tmp_path):
     sharding.write_shards(docs, str(tmp_path / "s"), target_bytes=1000)
     back = spark.read.parquet(str(tmp_path / "s"))
     assert back.count() == 40 and back.select("shard").distinct().count() == 4
+    sharding.write_shards(table(spark, ODD), str(tmp_path / "o"), target_bytes=1000)
+    assert spark.read.parquet(str(tmp_path / "o")).count() == len(ODD)
+
+
+def test_ids_that_are_no_numbers(spark):
+    docs = spark.createDataFrame([("x7", "some words here"), ("8", "other words here")], "doc_id string, text string")
+    assert {r.doc_id for r in packing.pack(docs).collect()} == {None, 8} == {r.doc_id for r in sharding.assign_shards(docs).collect()}
 
 
 # ---------------------------------------------------------------- 3 token counts
@@ -164,9 +207,55 @@ def test_decontamination_odd(spark):
     assert decontaminate.drop_contaminated(table(spark, ODD), bench).count() == 6
 
 
+def test_inexact_hits_against_brute_force(spark, corpus, sf):
+    """Documents, some holding items with edits, with every item, by the distance over whole texts alone."""
+    items = [(r.item_id, decontaminate.normalise(r.text)) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    rng, made = random.Random(8), [(r.doc_id, r.text) for r in corpus.where("n_chars BETWEEN 100 AND 600").limit(30).collect()]
+    for k, (_, item) in enumerate(items[:20]):
+        edited = list(item)
+        for _ in range(k % 7 + len(item) // 30):
+            edited[rng.randrange(len(edited))] = rng.choice(["", "z", "qq"])
+        made.append((5000 + k, made[k][1] + " " + "".join(edited) + " " + made[k + 5][1]))
+    docs = table(spark, made)
+    want = set()
+    for r in docs.collect():
+        text = decontaminate.normalise(r.text)
+        for item_id, item in items:
+            k = decontaminate.budget(len(item))
+            d = decontaminate.best_distance(decontaminate.masks(item), len(item), text)
+            if d <= k:
+                want.add((r.doc_id, item_id, d))
+    got = {tuple(r) for r in decontaminate.contaminated(docs, spark.read.parquet(f"{sf}/benchmark.parquet")).collect()}
+    assert got == want and any(d for *_, d in want)
+
+
+@pytest.mark.parametrize("most", [decontaminate.MAX_ITEM_BYTES, 60])
+def test_items_of_two_texts_give_one_row(spark, most):
+    bench = spark.createDataFrame([(1, "the quick brown fox jumps over the lazy dog"), (1, "the quick brown fox jumps over the lazy dig"), (2, "nobody expects the answer to be here")], "item_id long, text string")
+    docs = table(spark, [(1, "see: the quick brown fox jumps over the lazy dog."), (2, "the quick brown fox jumps over a lazy dig")])
+    got = sorted(map(tuple, decontaminate.contaminated(docs, bench, max_item_bytes=most).collect()))
+    assert got == [(1, 1, 0), (2, 1, 3)] and decontaminate.drop_contaminated(docs, bench, max_item_bytes=most).count() == 0
+
+
 # ---------------------------------------------------------------- 5 language ID
 
 
+def test_language_id_equals_plain_compression(spark, corpus):
+    """Brute force: a compressor made anew for each block and language, the smallest total, and the margin by hand."""
+    import zstandard
+
+    dicts = language_id.train(corpus)
+    got = {r.doc_id: r for r in language_id.identify(corpus, dicts).collect()}
+    for r in corpus.limit(60).collect():
+        data, total = language_id.normalise(r.text), {}
+        for lang, body in dicts.items():
+            d = zstandard.ZstdCompressionDict(body, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            total[lang] = sum(len(zstandard.ZstdCompressor(level=language_id.LEVEL, dict_data=d, write_content_size=False, write_checksum=False, write_dict_id=False).compress(data[i : i + language_id.BLOCK_BYTES])) for i in range(0, len(data), language_id.BLOCK_BYTES))
+        order = sorted(total, key=lambda k: (total[k], k))
+        margin = round((total[order[1]] - total[order[0]]) / total[order[0]], 6)
+        assert (got[r.doc_id].language, got[r.doc_id].margin, got[r.doc_id].accepted) == (order[0], margin, margin >= language_id.MIN_MARGIN)
+
+
 def test_language_id_accuracy(spark, corpus):
     dicts = language_id.train(corpus)
     assert set(dicts) == {"de", "en", "es", "fr"} and all(len(d) <= language_id.DICT_BYTES for d in dicts.values())
@@ -253,6 +342,13 @@ def test_rows_with_one_id_keep_their_own_groups(spark):
     assert sorted((r.doc_id, r.text) for r in kept) == sorted([made[0], made[2], made[3]])
 
 
+def test_a_column_called_like_a_key_stays(spark):
+    text = " ".join(f"w{i}" for i in range(60))
+    docs = spark.createDataFrame([(1, text, "a", 5, None), (2, text, "b", 6, "k")], "doc_id long, text string, _row_key string, _id int, _hash string")
+    kept = minhash_dedup.drop_near_duplicates(docs)
+    assert kept.dtypes == docs.dtypes and [tuple(r) for r in kept.collect()] == [(1, text, "a", 5, None)]
+
+
 # ---------------------------------------------------------------- 8 repeated passages
 
 
@@ -289,15 +385,33 @@ def test_suffix_array_and_prefixes():
             assert k == lcp[i]
 
 
-@pytest.mark.parametrize("shard_words", [300, 150_000])
-def test_repeated_passages_equal_brute_force(spark, corpus, shard_words):
+@pytest.mark.parametrize("shard_words,hot", [(300, suffix_dedup.HOT), (150_000, 3), (150_000, suffix_dedup.HOT)])
+def test_repeated_passages_equal_brute_force(spark, corpus, shard_words, hot):
     rows = [(r.doc_id, r.text) for r in corpus.collect()]
     long = rows[3][1]
     rows += [(9001, "And " * 300), (9002, "before it And " * 1 + "And " * 120 + long[:900]), (9003, long[200:1500] + " x " + rows[7][1][:700])]
-    got = sorted(map(tuple, suffix_dedup.repeated_passages(table(spark, rows), shard_words=shard_words).collect()), key=str)
+    got = sorted(map(tuple, suffix_dedup.repeated_passages(table(spark, rows), shard_words=shard_words, hot=hot).collect()), key=str)
     assert got and got == brute_passages(rows, suffix_dedup.MIN_WORDS)
 
 
+def test_texts_that_repeat_themselves(spark):
+    """A word said 200,000 times by three documents is one context each, not one at each word."""
+    rows = [(1, "echo " * 200_000), (2, "x " + "echo " * 200_000), (3, "echo " * 150_000 + "y"), (4, "echo " * 49)]
+    got = sorted(map(tuple, suffix_dedup.repeated_passages(table(spark, rows)).collect()))
+    assert got == [(1, 0, 200_000), (2, 1, 200_001), (3, 0, 150_000)]
+    row, anchor, lo, end = suffix_dedup.merged_contexts(np.array([0, 0, 0, 1]), np.array([5, 5, 5, 5]), np.array([9, 0, 3, 4]), np.array([12, 4, 8, 6]))
+    assert list(zip(row, lo, end)) == [(0, 0, 8), (0, 9, 12), (1, 4, 6)]
+
+
+def test_hot_anchors_with_different_surroundings(spark):
+    """A phrase of twenty words that two hundred documents have, each among words of its own, and one copy of it all."""
+    phrase = " ".join(f"p{i}" for i in range(20))
+    rows = [(k, " ".join(f"a{k}x{i}" for i in range(60)) + f" {phrase} " + " ".join(f"b{k}x{i}" for i in range(60))) for k in range(200)]
+    rows.append((999, rows[7][1]))
+    for hot in (5, 1_000):
+        assert sorted(map(tuple, suffix_dedup.repeated_passages(table(spark, rows), hot=hot).collect())) == [(7, 0, 140), (999, 0, 140)]
+
+
 def test_repeated_passages_odd(spark):
     text = " ".join(f"w{i}" for i in range(60))
     rows = ODD + [(20, text), (20, text), (None, "x " + text)]
@@ -351,9 +465,134 @@ def test_fingerprints_share_short_passages(spark, corpus):
         assert {k for k, _ in own} == set(range(min(r.levels, fingerprints.LOWEST_LEVEL), r.levels + 1)) and len(r.phrases) == len(own)
 
 
+def naive_names(text):
+    """The parse by its definition, a document and a name at a time: [(level, names)]."""
+    M = (1 << 64) - 1
+
+    def mix(x):
+        x ^= x >> 30
+        x = x * 0xBF58476D1CE4E5B9 & M
+        x ^= x >> 27
+        x = x * 0x94D049BB133111EB & M
+        return x ^ x >> 31
+
+    low = lambda x: (x & -x).bit_length() - 1
+    gold = 0x9E3779B97F4A7C15
+    names, level, out = [mix(b + 1) for b in text.encode()], 0, []
+    while names:
+        out.append((level, names))
+        if len(names) == 1:
+            break
+        level += 1
+        runs = []
+        for n in names:
+            if runs and runs[-1][0] == n:
+                runs[-1][1] += 1
+            else:
+                runs.append([n, 1])
+        names = [n if k == 1 else mix(n ^ (k * gold & M) ^ level) for n, k in runs]
+        label = []
+        for i, n in enumerate(names):
+            b = low(n ^ (names[i - 1] if i else ~n & M))
+            label.append(b << 1 | n >> b & 1)
+        for _ in range(fingerprints.ROUNDS - 1):
+            fresh = []
+            for i, x in enumerate(label):
+                b = low(x ^ (label[i - 1] if i else x ^ 1))
+                fresh.append(b << 1 | x >> b & 1)
+            label = fresh
+        cuts = [0] + [i for i in range(1, len(names) - 1) if label[i] < label[i - 1] and label[i] < label[i + 1]]
+        phrases = []
+        for a, b in zip(cuts, [*cuts[1:], len(names)], strict=True):
+            h = (level + 1) * gold & M
+            for n in names[a:b]:
+                h = (h ^ n) * 0xD6E8FEB86659FD93 & M
+                h ^= h >> 32
+            phrases.append(mix(h))
+        names = phrases
+    return out
+
+
+def test_fingerprints_equal_a_naive_parse(spark, corpus):
+    rows = [(r.doc_id, r.text) for r in corpus.where("n_chars < 1500").limit(40).collect()] + [(9000, "aaaaaaaaab" * 30), (9001, "\u00e9" * 77), (9002, "ab"), (9003, "a")]
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    for r in fingerprints.fingerprints(table(spark, rows)).collect():
+        levels = naive_names(dict(rows)[r.doc_id])
+        top = levels[-1][0]
+        assert (r.levels, r.root) == (top, signed(levels[-1][1][0]))
+        assert set(r.sketch) == {signed(x) for x in levels[min(top, fingerprints.SKETCH_LEVEL)][1]}
+        assert {(x.level, x.name) for x in r.phrases} == {(k, signed(x)) for k, names in levels if k >= min(top, fingerprints.LOWEST_LEVEL) for x in names}
+
+
+def test_fingerprints_of_a_long_text(spark):
+    text = "".join(f"line {i} of many\n" for i in range(300_000))
+    got = {r.doc_id: r for r in fingerprints.fingerprints(table(spark, [(1, text), (2, "z" + text), (3, " " * 5_000_000)])).collect()}
+    assert got[1].levels > 8 and got[3].levels == 1 and len(set(got[1].sketch) & set(got[2].sketch)) > 0.99 * len(got[1].sketch)
+
+
 # ---------------------------------------------------------------- 10 HTML
 
 
+def naive_labels(found, rules):
+    """The second pass by looking, for each block, to the left and right anew."""
+    first = [html_extract.first_pass(b, rules) for b in found]
+    decided = ("good", "bad")
+
+    def look(i, step):
+        near = False
+        i += step
+        while 0 <= i < len(found):
+            if first[i] in decided:
+                return first[i], near
+            near |= first[i] == "near"
+            i += step
+        return "bad", near
+
+    labels = []
+    for i, label in enumerate(first):
+        (left, near_left), (right, near_right) = look(i, -1), look(i, 1)
+        if label == "near":
+            label = "good" if "good" in (left, right) else "bad"
+        elif label == "short":
+            label = left if left == right else "good" if (near_left if left == "bad" else near_right) else "bad"
+        labels.append(label)
+    final = list(labels)
+    for i, b in enumerate(found):
+        if not b.heading or first[i] not in ("short", "near"):
+            continue
+        away = 0
+        for j in range(i + 1, len(found)):
+            if labels[j] == "good" and not found[j].heading:
+                if away <= rules.heading_reach:
+                    final[i] = "good"
+                break
+            if labels[j] == first[j] == "bad":
+                break
+            away += len(found[j].text)
+    return final
+
+
+def test_html_equals_naive_passes(spark, sf):
+    rules, rng = html_extract.Rules(), random.Random(4)
+    pages = {r.page_id: r.html for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
+    for r in html_extract.extract_pages(spark.read.parquet(f"{sf}/pages.parquet")).collect():
+        found = html_extract.blocks(pages[r.page_id])
+        kept = [b.text for b, label in zip(found, naive_labels(found, rules), strict=True) if label == "good"]
+        assert (r.text, r.n_blocks, r.n_kept) == ("\n".join(kept), len(found), len(kept))
+    makers = [lambda: html_extract.Block("short one", 0, rng.random() < 0.3), lambda: html_extract.Block(GOOD.strip(), 0, False), lambda: html_extract.Block("buy cheap things " * 9, 0, False), lambda: html_extract.Block("the cat of my own here " + "noun " * 12, 0, rng.random() < 0.3), lambda: html_extract.Block("menu", 4, False)]
+    for _ in range(500):
+        found = [rng.choice(makers)() for _ in range(rng.randint(1, 14))]
+        assert html_extract.second_pass(found, rules) == naive_labels(found, rules)
+
+
+def test_html_time_is_linear():
+    """Broken markup of a million characters takes seconds; a scan anew from each < would take hours."""
+    for bit in ("<svg ", '<a "', "<a \"'", "<script>", "<!--", "<div>", "</p>", "<", '<a b="<" \'', "'<b \"<b "):
+        began = time.perf_counter()
+        html_extract.extract(bit * (1_000_000 // len(bit)))
+        assert time.perf_counter() - began < 30, bit
+
+
 GOOD = "The main text of the page is here and it has many of the words that a reader would expect to see in a text. " * 3
 
 

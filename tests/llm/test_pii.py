@@ -43,6 +43,32 @@ def test_viterbi_and_stretches_equal_enumeration():
         assert got[:, b].tolist() == list(best)
 
 
+def test_network_equals_a_plain_loop():
+    """Both directions, a step, a unit and a row at a time, and tags by enumeration of nothing but Viterbi's recurrence."""
+    r = np.random.default_rng(5)
+    net = pii.new_net(4, 8)
+    ids = r.integers(1, 97, size=(11, 3))
+    want = np.zeros((11, 3, pii.TAGS))
+    size = net.inner.shape[1]
+    for b in range(3):
+        states = []
+        for d in (0, 1):
+            seq = ids[:, b] if d == 0 else ids[::-1, b]
+            h, c, out = [0.0] * size, [0.0] * size, []
+            for x in seq:
+                z = [float(net.table[d][x][k]) + sum(float(net.inner[d][j][k]) * h[j] for j in range(size)) for k in range(4 * size)]
+                z = [max(-1.0, min(1.0, v)) for v in z]
+                gate = lambda k: 0.5 + 0.5 * z[k]  # noqa: B023, E731
+                c = [c[k] * gate(size + k) + gate(k) * z[3 * size + k] for k in range(size)]
+                h = [gate(2 * size + k) * max(-1.0, min(1.0, c[k])) for k in range(size)]
+                out.append(h)
+            states.append(out if d == 0 else out[::-1])
+        for t in range(11):
+            both = states[0][t] + states[1][t]
+            want[t, b] = [sum(both[k] * float(net.out[k][tag]) for k in range(2 * size)) + float(net.bias[tag]) for tag in range(pii.TAGS)]
+    assert np.abs(pii.emissions(net, pii.run_lstm(net, ids)[0]).transpose(0, 2, 1) - want).max() < 1e-4
+
+
 def test_stretches_change_nothing(net):
     ids, _ = pii.Writer(99).stream(20_000)
     window = np.ascontiguousarray(ids[:19_200].reshape(100, 192).T)
