@@ -51,14 +51,21 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The stages over documents, each result written to the shared folder and read again."""
+    """The stages over documents, each result written to the shared folder and read again.
+
+    A stage's folder is removed as soon as the next one is written; the last one, which the result reads, stays.
+    """
     import uuid
 
     from eonseek.llm._text import shared_folder
 
     base = f"{shared_folder(spark)}/corpus-pipeline-{uuid.uuid4().hex}"
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs, before = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for name, stage in STAGES[:-1]:
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{name}")
         docs = spark.read.parquet(f"{base}/{name}")
+        if before:
+            path = spark._jvm.org.apache.hadoop.fs.Path(before)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        before = f"{base}/{name}"
     return STAGES[-1][1](spark, docs, sf_dir)
