@@ -7,25 +7,22 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.prefix import running_total
+from ..functions.prefix import positions
 
 
 def build(objects: DataFrame, gap: int = 1) -> DataFrame:
     """(element, eid, freq, rank): rank 0 is the most frequent element, ties in the order of elements.
 
-    One shuffle counts; ranks come from counts of the elements of each frequency, rarely more than some
-    thousand rows, and from an order inside each frequency.  A gap of g leaves g-1 free ids behind
-    each element for later ones.
+    One shuffle counts, one lays the elements in ranges of their order, which are cut at sampled quantiles; a rank is
+    a place in its range behind the sizes of those before.  A gap of g leaves g-1 free ids behind each
+    element for later ones.
     """
     freq = objects.select(F.explode("psi").alias("element")).groupBy("element").agg(F.count("*").alias("freq"))
     return _ranked(freq, gap)
 
 
 def _ranked(freq: DataFrame, gap: int) -> DataFrame:
-    # Bucket numbers that never fall in the order of ranks: an octave of frequencies each, and for the small
-    # frequencies, which most elements have, one for each frequency and first character.
-    key = "CASE WHEN freq > 8 THEN 63 - floor(log2(freq)) ELSE 100 + (8 - freq) * 1114112L + ascii(element) END"
-    ranked = running_total(freq, F.lit(1), [F.col("freq").desc(), F.col("element")], key, "rank")
+    ranked = positions(freq, [F.col("freq").desc(), F.col("element")], "rank")
     return ranked.select("element", (F.col("rank") * gap).alias("eid"), "freq", "rank")
 
 

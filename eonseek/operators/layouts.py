@@ -6,24 +6,29 @@ A layout is built from postings (or objects) and answers encoded queries with ca
 
 from __future__ import annotations
 
+import json
 from bisect import bisect_right
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import tuning
+from ..functions.storage import cut
 from ..functions.time import cell
 from .dictionary import list_stats
-from .search import count_all, encode, oid_bucket, rarest_first
+from .search import count_all, encode, oid_bucket, probe, rarest_first
 
 RESIDUAL = "t_start <= q_end AND q_start <= t_end"
 #: Entries that the staircase's greedy takes at once; longer lists are cut by start.
 SHARD_CHUNK = 1_000_000
+QUANTILES = 1_000
+#: Later cells of a height that a query names one by one; more are read as blocks, of which a height has 2 ** BLOCK_BITS.
+NEAR_CELLS, BLOCK_BITS = 32, 6
 
 
 @dataclass
@@ -181,10 +186,16 @@ def _assign_shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 def build_sharded(post: DataFrame, dictionary: DataFrame, r: float | None = None, alpha: float = 0.7, beta: float = 1.0, chunk: int = SHARD_CHUNK, **_) -> Index:
     """Each list in staircase shards: r of 0 is the ideal, 1 a single shard; by alpha and beta if r isn't given.
 
-    Lists above `chunk` entries are cut into ranges of starts first, each a run of shards of its own.
+    Lists above `chunk` entries are cut at quantiles of their starts first, into ranges of nearly equal size, each a run of
+    shards of its own; a single start that more than a chunk of entries share stays in one.
     """
     stats = _sized(post, "r", f"CAST({float(r)} AS DOUBLE)" if r is not None else tuning.relaxation("n", alpha, beta))
-    cut = post.join(stats, "eid").withColumn("part", F.expr(f"IF(n <= {chunk}, 0L, {cell('t_start', 'lo', 'hi', f'CAST(ceil(n / {float(chunk)}) AS LONG)')})"))
+    # Quantiles are taken of the few lists that need them alone; every k-th bounds a part.
+    at = F.percentile_approx("t_start", [i / QUANTILES for i in range(1, QUANTILES)], 100_000).alias("at")
+    long = post.join(stats.where(F.col("n") > chunk).select("eid", "n"), "eid").groupBy("eid").agg(at, F.first("n").alias("size"))
+    every = f"greatest(1, CAST(floor({QUANTILES}.0D / ceil(size / {float(chunk)})) AS INT))"
+    edges = long.select("eid", F.expr(f"filter(at, (x, i) -> (i + 1) % {every} = 0)").alias("edges"))
+    cut = post.join(stats, "eid").join(edges, "eid", "left").withColumn("part", F.expr("CAST(coalesce(size(filter(edges, x -> x <= t_start)), 0) AS LONG)"))
 
     slack = F.expr("IF(r >= 1, double('infinity'), r * (hi - lo))")
     rows = cut.select("eid", "part", "oid", "t_start", "t_end", slack.alias("slack")).repartition("eid", "part").sortWithinPartitions("eid", "part", "t_start", "t_end", "oid")
@@ -214,35 +225,68 @@ def assign_cells(df: DataFrame, lo: str, hi: str, m: str, start: str = "t_start"
     return d.withColumn("part", F.explode(F.array_distinct(picked))).withColumn("is_orig", F.expr("part = (_s >> height)")).drop("_s", "_e", "_a", "_b")
 
 
-def access_cells(enc: DataFrame, lo: str, hi: str, m: str) -> DataFrame:
-    """Query rows with (height, part, whole): partitions to read, the first of a height with replicas, later ones originals only."""
+def _block(height: str, part: str, m: str) -> str:
+    """SQL of the coarse block of a partition: at most 2 ** BLOCK_BITS at each height."""
+    return f"({part} >> CAST(greatest(0, {m} - {height} - {BLOCK_BITS}) AS INT))"
+
+
+def with_blocks(entries: DataFrame, m: str) -> DataFrame:
+    return entries.withColumn("block", F.expr(_block("height", "part", m)))
+
+
+def _reach(enc: DataFrame, lo: str, hi: str, m: str) -> DataFrame:
+    """enc with a row for each height and the first and last partition (_a, _z) that the query touches there."""
     cells = f"(1L << CAST({m} AS INT))"
     d = enc.where(F.expr(f"q_start <= {hi} AND {lo} <= q_end"))
     d = d.withColumn("_s", F.expr(cell("q_start", lo, hi, cells))).withColumn("_e", F.expr(cell("q_end", lo, hi, cells))).withColumn("height", F.explode(F.expr(f"sequence(0, CAST({m} AS INT))")))
-    return d.withColumn("part", F.explode(F.expr("sequence(_s >> height, _e >> height)"))).withColumn("whole", F.expr("part = (_s >> height)")).drop("_s", "_e")
+    return d.withColumn("_a", F.expr("_s >> height")).withColumn("_z", F.expr("_e >> height")).drop("_s", "_e")
+
+
+def access_cells(enc: DataFrame, lo: str, hi: str, m: str) -> DataFrame:
+    """Query rows with (height, part, whole): the first partition of each height with replicas, and up to NEAR_CELLS later ones, originals only."""
+    last = f"IF(_z - _a <= {NEAR_CELLS}, _z, _a)"
+    return _reach(enc, lo, hi, m).withColumn("part", F.explode(F.expr(f"sequence(_a, {last})"))).withColumn("whole", F.expr("part = _a")).drop("_a", "_z")
+
+
+def access_blocks(enc: DataFrame, lo: str, hi: str, m: str) -> DataFrame:
+    """Query rows with (height, block, _a, _z): where a query touches more, the originals of partitions _a + 1 .. _z, block by block."""
+    wide = _reach(enc, lo, hi, m).where(f"_z - _a > {NEAR_CELLS}")
+    return wide.withColumn("block", F.explode(F.expr(f"sequence({_block('height', '_a + 1', m)}, {_block('height', '_z', m)})")))
+
+
+def cell_hits(entries: DataFrame, enc: DataFrame, keys: list[str], lo: str, hi: str, m: str, drop: tuple[str, ...] = ()) -> DataFrame:
+    """Entries joined with the queries that read their partition: replicas in a query's first one, originals in all.
+
+    A query's rows grow with the number of heights, never with that of partitions.
+    """
+    near = entries.join(access_cells(enc, lo, hi, m).drop(*drop), [*keys, "height", "part"]).where("whole OR is_orig").drop("whole")
+    wide = entries.join(access_blocks(enc, lo, hi, m).drop(*drop), [*keys, "height", "block"]).where("is_orig AND part > _a AND part <= _z").drop("_a", "_z")
+    return near.unionByName(wide)
 
 
 def build_hierarchy(objects: DataFrame, m: int, lo: int, hi: int) -> DataFrame:
-    """One hierarchy over whole objects: (height, part, is_orig, oid, t_start, t_end)."""
-    return assign_cells(objects.select("oid", "t_start", "t_end"), f"{lo}L", f"{hi}L", str(m))
+    """One hierarchy over whole objects: (height, part, block, is_orig, oid, t_start, t_end)."""
+    return assign_cells(objects.select("oid", "t_start", "t_end"), f"{lo}L", f"{hi}L", str(m)).withColumn("block", F.expr(_block("height", "part", str(m))))
 
 
 def overlap_join(hier: DataFrame, queries: DataFrame, m: int, lo: int, hi: int) -> DataFrame:
     """(qid, oid) of overlapping lifespans, each once, without an element and without deduplication."""
-    read = access_cells(queries.select("qid", "q_start", "q_end"), f"{lo}L", f"{hi}L", str(m))
-    return hier.join(read, ["height", "part"]).where("whole OR is_orig").where(RESIDUAL).select("qid", "oid")
+    return cell_hits(hier, queries.select("qid", "q_start", "q_end"), [], f"{lo}L", f"{hi}L", str(m)).where(RESIDUAL).select("qid", "oid")
 
 
 def build_hier_postings(post: DataFrame, dictionary: DataFrame, objects: DataFrame | None = None, m: int | None = None, alpha: float = 2.0, beta: float = 1.0, **_) -> Index:
     """A hierarchy for each list, of m levels below its root (by alpha and beta if m isn't given)."""
-    stats = _sized(post, "m", f"CAST({m} AS LONG)" if m is not None else f"least(20L, {tuning.levels('n', alpha, beta)})")
-    entries = assign_cells(post.join(stats.select("eid", "lo", "hi", "m"), "eid"), "lo", "hi", "m")
-    return Index("hier_postings", entries.select("eid", "height", "part", "is_orig", "oid", "t_start", "t_end"), dictionary, stats, {"m": m, "alpha": alpha, "beta": beta}, {"objects": objects} if objects is not None else {})
+    stats = _sized(post, "m", f"CAST({m} AS LONG)" if m is not None else tuning.levels("n", alpha, beta))
+    entries = assign_cells(post.join(stats.select("eid", "lo", "hi", "m"), "eid"), "lo", "hi", "m").withColumn("block", F.expr(_block("height", "part", "m")))
+    return Index("hier_postings", entries.select("eid", "height", "part", "block", "is_orig", "oid", "t_start", "t_end"), dictionary, stats, {"m": m, "alpha": alpha, "beta": beta}, {"objects": objects} if objects is not None else {})
+
+
+def _hier_hits(index: Index, enc: DataFrame) -> DataFrame:
+    return cell_hits(index.entries, enc.join(index.stats.select("eid", "lo", "hi", "m"), "eid"), ["eid"], "lo", "hi", "m", ("lo", "hi", "m"))
 
 
 def hier_candidates(index: Index, enc: DataFrame) -> DataFrame:
-    read = access_cells(enc.join(index.stats.select("eid", "lo", "hi", "m"), "eid"), "lo", "hi", "m").drop("lo", "hi", "m")
-    return index.entries.join(read, ["eid", "height", "part"]).where("whole OR is_orig").where(RESIDUAL).select("qid", "n_el", "pos", "oid", "t_start", "t_end")
+    return _hier_hits(index, enc).where(RESIDUAL).select("qid", "n_el", "pos", "oid", "t_start", "t_end")
 
 
 # ---------------------------------------------------------------- time first
@@ -255,22 +299,25 @@ def build_time_first(objects: DataFrame, dictionary: DataFrame, m: int = 10, var
         from ..functions.time import domain
 
         lo, hi = domain(objects)
-    cells = assign_cells(objects, f"{lo}L", f"{hi}L", str(m))
+    cells = assign_cells(objects, f"{lo}L", f"{hi}L", str(m)).withColumn("block", F.expr(_block("height", "part", str(m))))
     lists = cells.withColumn("element", F.explode("psi")).drop("psi").join(dictionary.select("element", "eid"), "element").drop("element")
     params = {"m": m, "variant": variant, "lo": lo, "hi": hi}
     if variant == "fast":
-        return Index("time_first", lists.select("height", "part", "eid", "is_orig", "oid", "t_start", "t_end"), dictionary, None, params)
-    return Index("time_first", cells.select("height", "part", "is_orig", "oid", "t_start", "t_end"), dictionary, None, params, {"lists": lists.select("height", "part", "eid", "is_orig", "oid")})
+        return Index("time_first", lists.select("height", "part", "block", "eid", "is_orig", "oid", "t_start", "t_end"), dictionary, None, params)
+    return Index("time_first", cells.select("height", "part", "block", "is_orig", "oid", "t_start", "t_end"), dictionary, None, params, {"lists": lists.select("height", "part", "block", "eid", "is_orig", "oid")})
 
 
-def time_first_candidates(index: Index, enc: DataFrame) -> DataFrame:
+def _bounds(index: Index) -> tuple[str, str, str]:
     p = index.params
-    read = access_cells(enc, f"{p['lo']}L", f"{p['hi']}L", str(p["m"]))
-    if p["variant"] == "fast":
-        return index.entries.join(read, ["height", "part", "eid"]).where("whole OR is_orig").where(RESIDUAL).select("qid", "n_el", "pos", "oid", "t_start", "t_end", "height", "part")
-    spans = read.where("pos = 0").select("qid", "q_start", "q_end", "height", "part", "whole")
-    alive = index.entries.join(spans, ["height", "part"]).where("whole OR is_orig").where(RESIDUAL).select("qid", "height", "part", "oid", "t_start", "t_end")
-    listed = index.extra["lists"].join(read, ["height", "part", "eid"]).where("whole OR is_orig").select("qid", "n_el", "pos", "height", "part", "oid")
+    return f"{p['lo']}L", f"{p['hi']}L", str(p["m"])
+
+
+def time_first_candidates(index: Index, enc: DataFrame) -> DataFrame:
+    if index.params["variant"] == "fast":
+        return cell_hits(index.entries, enc, ["eid"], *_bounds(index)).where(RESIDUAL).select("qid", "n_el", "pos", "oid", "t_start", "t_end", "height", "part")
+    spans = enc.where("pos = 0").select("qid", "q_start", "q_end")
+    alive = cell_hits(index.entries, spans, [], *_bounds(index)).where(RESIDUAL).select("qid", "height", "part", "oid", "t_start", "t_end")
+    listed = cell_hits(index.extra["lists"], enc, ["eid"], *_bounds(index)).select("qid", "n_el", "pos", "height", "part", "oid")
     return listed.join(alive, ["qid", "height", "part", "oid"])
 
 
@@ -280,6 +327,12 @@ def time_first_search(index: Index, enc: DataFrame) -> DataFrame:
     return c.groupBy("qid", "height", "part", "oid").agg(F.count("*").alias("c"), F.first("n_el").alias("n_el")).where("c = n_el").select("qid", "oid")
 
 
+def hierarchy_of_postings(post: DataFrame, dictionary: DataFrame, m: int, lo: int, hi: int) -> Index:
+    """The fast time-first index of a share of the postings, as a leaf of ranks holds it."""
+    cells = assign_cells(post, f"{lo}L", f"{hi}L", str(m)).withColumn("block", F.expr(_block("height", "part", str(m))))
+    return Index("time_first", cells.select("height", "part", "block", "eid", "is_orig", "oid", "t_start", "t_end"), dictionary, None, {"m": m, "variant": "fast", "lo": lo, "hi": hi})
+
+
 # ---------------------------------------------------------------- one entrance
 
 BUILD = {"base": build_base, "sliced": build_sliced, "sharded": build_sharded, "hier_postings": build_hier_postings, "time_first": build_time_first}
@@ -299,21 +352,34 @@ def candidates(index: Index, enc: DataFrame) -> DataFrame:
     return CANDIDATES[index.layout](index, enc).select("qid", "n_el", "pos", "oid", "t_start", "t_end")
 
 
+def originals(index: Index) -> DataFrame:
+    """(eid, oid): each entry once, without its replicas."""
+    if index.layout == "sliced":
+        own = cell("t_start", "lo", "hi", "p")
+        rows = index.entries.dropDuplicates(["eid", "oid"]) if "boundaries" in index.extra else index.entries.where(F.expr(f"slice = {own}"))
+    elif index.layout in ("hier_postings", "time_first"):
+        rows = index.extra.get("lists", index.entries).where("is_orig")
+    else:
+        rows = index.entries
+    return rows.select("eid", "oid")
+
+
 def search(index: Index, queries: DataFrame, strategy: str = "count", dedupe: str = "reference", max_elements: int | None = None) -> DataFrame:
-    """(qid, oid).  strategy: count (one aggregation), chain (rarest list first), and for hier_postings verify,
-    binary (hash probes of the candidates) and merge (sorted on object ids)."""
-    enc = encode(queries, index.dictionary)
+    """(qid, oid).  strategy: count (one aggregation over all lists), chain (the rarest list's entries, narrowed list by
+    list by probes), binary and merge (the same with hash probes, or by merging lists sorted on object ids), and
+    for hier_postings verify (the rarest list's entries, verified in the objects)."""
+    enc = cut(encode(queries, index.dictionary))
+    index = pruned(index, enc)
     if index.layout == "time_first" and strategy == "count":
         return time_first_search(index, enc)
     if strategy == "verify":
         found = candidates(index, enc.where("pos = 0")).select("qid", "oid")
         wanted = queries.select("qid", F.col("psi").alias("q_psi"))
         return found.join(wanted, "qid").join(index.extra["objects"].select("oid", "psi"), "oid").where(F.expr("forall(q_psi, e -> array_contains(psi, e))")).select("qid", "oid")
-    c = sliced_candidates(index, enc, dedupe).select("qid", "n_el", "pos", "oid") if index.layout == "sliced" else candidates(index, enc)
     if strategy == "count":
-        return count_all(c)
+        return count_all(sliced_candidates(index, enc, dedupe).select("qid", "n_el", "pos", "oid") if index.layout == "sliced" else candidates(index, enc))
     longest = max_elements or queries.agg(F.max(F.size("psi"))).first()[0] or 1
-    return rarest_first(c, longest, {"binary": "shuffle_hash", "merge": "merge"}.get(strategy))
+    return rarest_first(candidates(index, enc.where("pos = 0")), enc, originals(index), longest, {"binary": "shuffle_hash", "merge": "merge"}.get(strategy))
 
 
 def describe(index: Index) -> DataFrame:
@@ -322,31 +388,84 @@ def describe(index: Index) -> DataFrame:
     return index.entries.agg(F.count("*").alias("entries"), F.count_distinct(*keys).alias("originals")).select(F.lit(index.layout).alias("layout"), "entries", "originals", (F.col("entries") / F.col("originals")).alias("replication"))
 
 
-def work(index: Index, queries: DataFrame) -> DataFrame:
-    """(qid, read): entries that a query's lists, slices, shards or cells make it look at, before exact overlap is tested."""
-    enc = encode(queries, index.dictionary)
+def _looked_at(index: Index, enc: DataFrame) -> DataFrame:
+    """Entries that the lists, slices, shards or cells of encoded queries make a search look at."""
     if index.layout == "base":
-        hits = index.entries.join(enc, "eid")
-    elif index.layout == "sliced":
+        return index.entries.join(enc, "eid")
+    if index.layout == "sliced":
         s = enc.join(index.stats.select("eid", "lo", "hi", "p"), "eid").where("q_start <= hi AND lo <= q_end")
         s = s.withColumn("slice", F.explode(F.expr(f"sequence({cell('q_start', 'lo', 'hi', 'p')}, {cell('q_end', 'lo', 'hi', 'p')})"))).drop("lo", "hi", "p")
-        hits = index.entries.join(s, ["eid", "slice"])
-    elif index.layout == "sharded":
-        hits = index.entries.join(enc, "eid").where("run_max_end >= q_start AND t_start <= q_end")
-    elif index.layout == "hier_postings":
-        read = access_cells(enc.join(index.stats.select("eid", "lo", "hi", "m"), "eid"), "lo", "hi", "m").drop("lo", "hi", "m")
-        hits = index.entries.join(read, ["eid", "height", "part"]).where("whole OR is_orig")
-    else:
-        p = index.params
-        read = access_cells(enc, f"{p['lo']}L", f"{p['hi']}L", str(p["m"]))
-        table = index.entries if p["variant"] == "fast" else index.extra["lists"]
-        hits = table.join(read, ["height", "part", "eid"]).where("whole OR is_orig")
-    return hits.groupBy("qid").agg(F.count("*").alias("read"))
+        return index.entries.join(s, ["eid", "slice"])
+    if index.layout == "sharded":
+        return index.entries.join(enc, "eid").where("run_max_end >= q_start AND t_start <= q_end")
+    if index.layout == "hier_postings":
+        return _hier_hits(index, enc)
+    return cell_hits(index.entries if index.params["variant"] == "fast" else index.extra["lists"], enc, ["eid"], *_bounds(index))
+
+
+def work_encoded(index: Index, enc: DataFrame, strategy: str = "count") -> DataFrame:
+    """(qid, read): entries looked at before exact overlap is tested; of a chain the first list's, and a probe for each candidate and step."""
+    if strategy == "count":
+        return _looked_at(index, enc).groupBy("qid").agg(F.count("*").alias("read"))
+    first = enc.where("pos = 0")
+    read = _looked_at(index, first).groupBy("qid").agg(F.count("*").alias("read"))
+    longest = enc.agg(F.max("n_el")).first()[0] or 1
+    current, held = candidates(index, first).select("qid", "oid"), originals(index)
+    for p in range(1, longest):
+        wanted = enc.where(F.col("pos") == p).select("qid", F.array("eid").alias("eids"))
+        read = read.unionByName(current.join(wanted, "qid").groupBy("qid").agg(F.count("*").alias("read")))
+        current = probe(current, wanted, held)
+    return read.groupBy("qid").agg(F.sum("read").alias("read"))
+
+
+def work(index: Index, queries: DataFrame, strategy: str = "count") -> DataFrame:
+    """(qid, read) of a workload; see work_encoded."""
+    return work_encoded(index, cut(encode(queries, index.dictionary)), strategy)
 
 
 def clustered(index: Index) -> DataFrame:
-    """Entries as they are stored: cut by object bucket, sorted by the columns that searches prune on."""
+    """Entries as they are stored: cut by object bucket, so that no task owns a frequent list, and sorted by the columns that searches prune on."""
     first = [c for c in ("height", "part", "eid", "slice", "shard") if c in index.entries.columns]
     return index.entries.withColumn("oid_bucket", oid_bucket()).repartition("oid_bucket").sortWithinPartitions(*first, "t_start")
 
 
+# ---------------------------------------------------------------- on disk
+
+
+def store(index: Index, path: str) -> None:
+    """Writes an index once: entries and lists clustered, dictionary and statistics beside, parameters as JSON."""
+    spark = index.entries.sparkSession
+    clustered(index).write.mode("overwrite").parquet(f"{path}/entries")
+    for name, table in (("dictionary", index.dictionary), ("stats", index.stats), *((f"extra_{k}", v) for k, v in index.extra.items())):
+        if table is None:
+            continue
+        sort = [c for c in ("height", "part", "eid", "slice", "element", "oid") if c in table.columns]
+        table.repartitionByRange(*sort).sortWithinPartitions(*sort).write.mode("overwrite").parquet(f"{path}/{name}")
+    meta = {"layout": index.layout, "params": index.params, "stats": index.stats is not None, "extra": sorted(index.extra)}
+    spark.createDataFrame([(json.dumps(meta),)], "meta string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
+
+
+def open_stored(spark: SparkSession, path: str) -> Index:
+    """A stored index, whose searches read its files; nothing is built again."""
+    meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
+    read = lambda name: spark.read.parquet(f"{path}/{name}")
+    return Index(meta["layout"], read("entries").drop("oid_bucket"), read("dictionary"), read("stats") if meta["stats"] else None, meta["params"] | {"stored": True}, {k: read(f"extra_{k}") for k in meta["extra"]})
+
+
+def pruned(index: Index, enc: DataFrame) -> Index:
+    """A stored index with the workload's bounds on lists and times as filters that reach the scan, where row groups whose
+    minima and maxima lie beyond are skipped.  One row reaches the driver; indexes in memory stay as they are."""
+    if not index.params.get("stored"):
+        return index
+    b = enc.agg(F.min("eid").alias("e0"), F.max("eid").alias("e1"), F.min("q_start").alias("q0"), F.max("q_end").alias("q1")).first()
+    if b["e0"] is None:
+        return replace(index, entries=index.entries.where("false"))
+
+    def cut(table: DataFrame) -> DataFrame:
+        bounds = [("eid", f"eid BETWEEN {b['e0']} AND {b['e1']}"), ("t_start", f"t_start <= {b['q1']}"), ("run_max_end", f"run_max_end >= {b['q0']}"), ("t_end", f"t_end >= {b['q0']}")]
+        for column, text in bounds:
+            if column in table.columns:
+                table = table.where(text)
+        return table
+
+    return replace(index, entries=cut(index.entries), extra={k: cut(v) if k == "lists" else v for k, v in index.extra.items()})

@@ -30,10 +30,10 @@ def encode(queries: DataFrame, dictionary: DataFrame) -> DataFrame:
     """
     q = queries.select("qid", "q_start", "q_end", F.array_distinct("psi").alias("psi")).where(F.size("psi") > 0).withColumn("n_el", F.size("psi"))
     flat = q.select("qid", "q_start", "q_end", "n_el", F.explode("psi").alias("element"))
-    known = dictionary.select("element", "eid", "freq").join(flat.select("element").distinct(), "element", "left_semi")
+    known = dictionary.select("element", "eid", "freq", "rank").join(flat.select("element").distinct(), "element", "left_semi")
     of = Window.partitionBy("qid")
     got = flat.join(known, "element").withColumn("_known", F.count("*").over(of)).where("_known = n_el")
-    return got.withColumn("pos", F.row_number().over(of.orderBy("freq", F.col("eid").desc())) - 1).select("qid", "q_start", "q_end", "n_el", "eid", "pos", "freq")
+    return got.withColumn("pos", F.row_number().over(of.orderBy("freq", F.col("eid").desc())) - 1).select("qid", "q_start", "q_end", "n_el", "eid", "pos", "freq", "rank")
 
 
 def count_all(candidates: DataFrame) -> DataFrame:
@@ -41,13 +41,25 @@ def count_all(candidates: DataFrame) -> DataFrame:
     return candidates.groupBy("qid", "oid").agg(F.count("*").alias("c"), F.first("n_el").alias("n_el")).where("c = n_el").select("qid", "oid")
 
 
-def rarest_first(candidates: DataFrame, positions: int, hint: str | None = None) -> DataFrame:
-    """Intersection list by list from the rarest: each step keeps the candidates that the next list holds, too."""
-    at = candidates.select("qid", "oid", "n_el", "pos")
-    current = at.where("pos = 0").select("qid", "oid", "n_el")
+def probe(current: DataFrame, wanted: DataFrame, originals: DataFrame, hint: str | None = None) -> DataFrame:
+    """The candidates (qid, oid, ...) whose objects are in all lists that `wanted` (qid, eids) names for their query.
+
+    A candidate is looked up by (list, object) in the entries, each original once: no list is joined with the
+    queries as a whole, and times need no second look, as an object has one lifespan in all lists.
+    Queries that `wanted` lacks keep their candidates.  One reference to `current`, so chains stay linear plans.
+    """
+    keep = current.columns
+    asked = current.join(wanted, "qid", "left").withColumn("eid", F.explode_outer("eids")).drop("eids")
+    lists = originals.select("eid", "oid", F.lit(True).alias("held")).join(wanted.select(F.explode("eids").alias("eid")).distinct(), "eid", "left_semi")
+    met = asked.join(lists.hint(hint) if hint else lists, ["eid", "oid"], "left").withColumn("missed", F.when(F.col("eid").isNotNull() & F.col("held").isNull(), 1).otherwise(0))
+    others = [F.first(c).alias(c) for c in keep if c not in ("qid", "oid")]
+    return met.groupBy("qid", "oid").agg(F.sum("missed").alias("missed"), *others).where("missed = 0").select(*keep)
+
+
+def rarest_first(first: DataFrame, enc: DataFrame, originals: DataFrame, positions: int, hint: str | None = None) -> DataFrame:
+    """Intersection list by list: the rarest list's overlapping entries are the candidates, each further list only
+    says which of them it holds, so what is looked up shrinks from step to step."""
+    current = first.select("qid", "oid")
     for p in range(1, positions):
-        probe = at.where(F.col("pos") == p).select("qid", "oid", F.lit(True).alias("held"))
-        # Queries without a p-th element pass; the others need a partner (lists hold an object once).
-        joined = current.join(probe.hint(hint) if hint else probe, ["qid", "oid"], "left")
-        current = joined.where((F.col("n_el") <= p) | F.col("held")).select("qid", "oid", "n_el")
-    return current.select("qid", "oid")
+        current = probe(current, enc.where(F.col("pos") == p).select("qid", F.array("eid").alias("eids")), originals, hint)
+    return current

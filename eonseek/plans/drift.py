@@ -4,20 +4,19 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.prefix import running_sums
 from .config import COLD_START, Configuration
 
 
 def ks_two_sample(reference: DataFrame, current: DataFrame, value: str) -> DataFrame:
-    """(distance, n, m): greatest distance of two empirical distributions; only distinct values are ordered."""
+    """(distance, n, m): greatest distance of two empirical distributions; distinct values alone are ordered, in ranges summed one by one."""
     rows = reference.select(F.col(value).alias("v"), F.lit(1).alias("a"), F.lit(0).alias("b")).unionByName(current.select(F.col(value).alias("v"), F.lit(0).alias("a"), F.lit(1).alias("b")))
     per = rows.groupBy("v").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
-    run = Window.orderBy("v").rowsBetween(Window.unboundedPreceding, 0)
-    whole = Window.partitionBy()
-    cdf = per.select(F.sum("a").over(run).alias("ca"), F.sum("b").over(run).alias("cb"), F.sum("a").over(whole).alias("n"), F.sum("b").over(whole).alias("m"))
-    return cdf.agg(F.round(F.max(F.abs(F.col("ca") / F.col("n") - F.col("cb") / F.col("m"))), 6).alias("distance"), F.max("n").alias("n"), F.max("m").alias("m"))
+    cdf = running_sums(per, "v", ["a", "b"])
+    return cdf.agg(F.round(F.max(F.abs(F.col("a_sum") / F.col("a_all") - F.col("b_sum") / F.col("b_all"))), 6).alias("distance"), F.max("a_all").alias("n"), F.max("b_all").alias("m"))
 
 
 def threshold(n: int, m: int, significance: float = 0.01) -> float:

@@ -2,19 +2,24 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.storage import cut
 from ..functions.time import domain
 from ..operators import layouts
 from ..operators.dictionary import boundary
 from ..operators.layouts import Index
 from ..operators.partition import by_rank, by_time, first_leaf
-from ..operators.search import count_all, encode
+from ..operators.search import count_all, encode, probe
 from .config import Configuration
 
+#: Behind every element id.
+BEHIND = 1 << 62
+
 
 @dataclass
 class Ensemble:
@@ -38,28 +43,39 @@ def rank_ranges(config: Configuration, size: int) -> list[tuple[int, int]]:
     return [(a, max(a, b)) for a, b in zip(ends, ends[1:], strict=False)]
 
 
-def build(config: Configuration, objects: DataFrame, dictionary: DataFrame) -> Ensemble:
-    """Leaves over their share of the collection; each is a plan of its own, so they are built side by side."""
+def rank_bounds(config: Configuration, dictionary: DataFrame) -> list[tuple[int, int]]:
+    """Half-open ranges of element ids: those of the elements at the leaves' rank edges, which hold with gaps between
+    ids too; ids that are given out later fall into the range around them, those behind the last into the last leaf."""
+    size = (dictionary.agg(F.max("rank")).first()[0] or 0) + 1
+    edges = [a for a, _ in rank_ranges(config, size)[1:]]
+    ids = {r["rank"]: r["eid"] for r in dictionary.where(F.col("rank").isin(edges)).select("rank", "eid").collect()}
+    ends = [0, *(ids.get(e, BEHIND) for e in edges), BEHIND]
+    return [(a, max(a, b)) for a, b in zip(ends, ends[1:], strict=False)]
+
+
+def build(config: Configuration, objects: DataFrame, dictionary: DataFrame, ranges: list[tuple[int, int]] | None = None) -> Ensemble:
+    """Leaves over their share of the collection; each is a plan of its own, so they are built side by side.
+
+    ranges routes by given edges, as a batch goes to the leaves that are there.
+    """
     config.validate()
     lo, hi = domain(objects)
     if config.fanout == "single":
         leaf = config.leaves[0]
         return Ensemble(config, dictionary, [layouts.build(leaf.layout, objects, dictionary, **leaf.arguments())], [(lo, hi)], objects)
     if config.fanout == "by_time":
-        ranges = time_ranges(config, lo, hi)
+        ranges = ranges or time_ranges(config, lo, hi)
         parted = by_time(objects, ranges)
         leaves = [layouts.build(x.layout, parted.where(F.col("leaf") == i).drop("leaf"), dictionary, **x.arguments()) for i, x in enumerate(config.leaves)]
         return Ensemble(config, dictionary, leaves, ranges, objects)
-    size = (dictionary.agg(F.max("eid")).first()[0] or 0) + 1
-    ranges = rank_ranges(config, size)
+    ranges = ranges or rank_bounds(config, dictionary)
     parted = by_rank(layouts.postings(objects, dictionary), ranges)
     leaves = []
     for i, x in enumerate(config.leaves):
         own = parted.where(F.col("leaf") == i).drop("leaf")
         if x.layout == "time_first":
             # A hierarchy over the objects of the leaf, in it only the leaf's elements.
-            spans = layouts.assign_cells(own, f"{lo}L", f"{hi}L", str(x.arguments()["m"]))
-            leaves.append(Index("time_first", spans.select("height", "part", "eid", "is_orig", "oid", "t_start", "t_end"), dictionary, None, {"m": x.arguments()["m"], "variant": "fast", "lo": lo, "hi": hi}))
+            leaves.append(layouts.hierarchy_of_postings(own, dictionary, x.arguments()["m"], lo, hi))
         else:
             leaves.append(layouts.BUILD[x.layout](own, dictionary, **x.arguments()))
     return Ensemble(config, dictionary, leaves, ranges, objects)
@@ -75,40 +91,40 @@ def route(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
 
 
 def _split(ensemble: Ensemble, queries: DataFrame, dedupe: str) -> DataFrame:
-    out = None
+    out, whole = None, cut(encode(queries, ensemble.dictionary))
     for i, (index, (a, b)) in enumerate(zip(ensemble.leaves, ensemble.ranges, strict=True)):
-        mine = queries.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
-        enc = encode(mine, ensemble.dictionary)
+        enc = whole.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
         c = layouts.candidates(index, enc)
         if dedupe == "reference":
             # Elements of an object agree in their lifespan, so a pair is decided by one leaf as a whole.
-            c = c.join(mine.select("qid", "q_start"), "qid").where(first_leaf(F.col("t_start"), F.col("q_start"), ensemble.ranges) == i)
+            c = c.join(enc.where("pos = 0").select("qid", "q_start"), "qid").where(first_leaf(F.col("t_start"), F.col("q_start"), ensemble.ranges) == i)
         found = count_all(c)
         out = found if out is None else out.unionByName(found)
     return out if dedupe == "reference" else out.dropDuplicates(["qid", "oid"])
 
 
-def _refine(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
-    """From the leaf of the rarest elements on, candidates are narrowed leaf by leaf; a leaf that holds none of a query's
-    elements leaves its candidates as they are.
+def _steps(ensemble: Ensemble, queries: DataFrame) -> Iterator[tuple[Index, DataFrame, DataFrame]]:
+    """From the leaf of the rarest elements on: (leaf, encoded elements of the queries that begin there, (qid, eids) of the
+    others that have elements there)."""
+    enc = cut(by_rank(encode(queries, ensemble.dictionary), ensemble.ranges).withColumn("begins", F.max("leaf").over(Window.partitionBy("qid"))))
+    for i in range(len(ensemble.leaves) - 1, -1, -1):
+        mine = enc.where(F.col("leaf") == i)
+        yield ensemble.leaves[i], mine.where(F.col("begins") == i).drop("leaf", "begins"), mine.where(F.col("begins") > i).groupBy("qid").agg(F.collect_list("eid").alias("eids"))
 
-    A step lays the candidates so far beside the leaf's own finds and keeps, in one aggregation, what both have
-    - or the finds alone where the query begins here - so each step's plan is read once.
-    """
-    enc = by_rank(encode(queries, ensemble.dictionary), ensemble.ranges)
+
+def _begin(index: Index, fresh: DataFrame) -> DataFrame:
+    """(qid, oid) that a leaf's own elements leave of the queries that begin in it."""
+    here = fresh.groupBy("qid").agg(F.count("*").alias("here"))
+    return layouts.candidates(index, fresh).groupBy("qid", "oid").agg(F.count("*").alias("c")).join(here, "qid").where("c = here").select("qid", "oid")
+
+
+def _refine(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
+    """A query begins in the leaf of its rarest elements; in each leaf of more frequent ones its candidates are looked up
+    by (list, object), so that a common leaf costs what the rare ones leave, and queries without elements there nothing."""
     current = None
-    for i in range(len(ensemble.leaves) - 1, -1, -1):
-        mine = enc.where(F.col("leaf") == i).drop("leaf")
-        here = mine.groupBy("qid").agg(F.count("*").alias("here"))
-        c = layouts.candidates(ensemble.leaves[i], mine)
-        found = c.groupBy("qid", "oid").agg(F.count("*").alias("c")).join(here, "qid").where("c = here").select("qid", "oid")
-        if current is None:
-            current = found
-            continue
-        flags = enc.groupBy("qid").agg(F.max(F.col("leaf") > i).alias("late"), F.max(F.col("leaf") == i).alias("asked"))
-        both = current.select("qid", "oid", F.lit(True).alias("old"), F.lit(False).alias("new")).unionByName(found.select("qid", "oid", F.lit(False).alias("old"), F.lit(True).alias("new")))
-        met = both.groupBy("qid", "oid").agg(F.max("old").alias("old"), F.max("new").alias("new"))
-        current = met.join(flags, "qid").where("IF(late, old AND (new OR NOT asked), new)").select("qid", "oid")
+    for index, fresh, wanted in _steps(ensemble, queries):
+        found = _begin(index, fresh)
+        current = found if current is None else probe(current, wanted, layouts.originals(index)).unionByName(found)
     return current
 
 
@@ -120,13 +136,21 @@ def search(ensemble: Ensemble, queries: DataFrame, dedupe: str = "reference") ->
 
 
 def work(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
-    """(qid, read) summed over the leaves that a query asks."""
+    """(qid, read) summed over the leaves that a query asks: entries looked at, and probes of candidates in later leaves."""
     out = None
-    for i, index in enumerate(ensemble.leaves):
-        mine = queries
-        if ensemble.config.fanout == "by_time":
-            a, b = ensemble.ranges[i]
-            mine = queries.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
-        w = layouts.work(index, mine)
-        out = w if out is None else out.unionByName(w)
+    add = lambda w: w if out is None else out.unionByName(w)
+    if ensemble.config.fanout == "by_rank":
+        current = None
+        for index, fresh, wanted in _steps(ensemble, queries):
+            out = add(layouts.work_encoded(index, fresh))
+            found = _begin(index, fresh)
+            if current is not None:
+                out = add(current.join(wanted, "qid").groupBy("qid").agg(F.sum(F.size("eids").cast("long")).alias("read")))
+                current = probe(current, wanted, layouts.originals(index)).unionByName(found)
+            else:
+                current = found
+    else:
+        for index, (a, b) in zip(ensemble.leaves, ensemble.ranges, strict=True):
+            mine = queries if ensemble.config.fanout == "single" else queries.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
+            out = add(layouts.work(index, mine))
     return out.groupBy("qid").agg(F.sum("read").alias("read"))

@@ -29,10 +29,10 @@ def rank_frequency(dictionary: DataFrame, k: int = RANKS) -> DataFrame:
 
 
 def extent_profile(objects: DataFrame, j: int = BINS) -> DataFrame:
-    """(bin, n, least, greatest, mean, deviation): description sizes in j bins of lifespan length, edges by quantiles."""
+    """(bin, n, least, greatest, mean, deviation, extent, longest): description sizes and lifespans in j bins of lifespan length, edges by quantiles."""
     o = objects.select((F.col("t_end") - F.col("t_start") + 1).alias("x"), F.size("psi").alias("s"))
     edges = o.agg(F.percentile_approx("x", [i / j for i in range(1, j)], 10_000).alias("e"))
-    return o.crossJoin(F.broadcast(edges)).withColumn("bin", F.expr("size(filter(e, y -> y < x))")).groupBy("bin").agg(F.count("*").alias("n"), F.min("s").alias("least"), F.max("s").alias("greatest"), F.round(F.avg("s"), 6).alias("mean"), F.round(F.coalesce(F.stddev_pop(F.log(F.greatest(F.col("s"), F.lit(1)))), F.lit(0.0)), 6).alias("deviation"))
+    return o.crossJoin(F.broadcast(edges)).withColumn("bin", F.expr("size(filter(e, y -> y < x))")).groupBy("bin").agg(F.count("*").alias("n"), F.min("s").alias("least"), F.max("s").alias("greatest"), F.round(F.avg("s"), 6).alias("mean"), F.round(F.coalesce(F.stddev_pop(F.log(F.greatest(F.col("s"), F.lit(1)))), F.lit(0.0)), 6).alias("deviation"), F.round(F.avg("x"), 6).alias("extent"), F.max("x").alias("longest"))
 
 
 def query_features(queries: DataFrame, dictionary: DataFrame, lo: int, hi: int, top: int = TOP) -> DataFrame:
@@ -40,7 +40,7 @@ def query_features(queries: DataFrame, dictionary: DataFrame, lo: int, hi: int,
     width = float(hi - lo + 1)
     enc = encode(queries, dictionary)
     # Position 0 is the rarest element, the one with the greatest rank.
-    ranks = [F.max(F.when(F.col("pos") == i, F.log1p(F.col("eid").cast("double")))).alias(f"rank_{i}") for i in range(top)]
+    ranks = [F.max(F.when(F.col("pos") == i, F.log1p(F.col("rank").cast("double")))).alias(f"rank_{i}") for i in range(top)]
     out = enc.groupBy("qid").agg(F.first("q_start").alias("s"), F.first("q_end").alias("e"), F.first("n_el").alias("n_el"), *ranks)
     cols = [F.round((F.col("s") - lo) / width, 6).alias("rel_start"), F.round((F.col("e") - lo) / width, 6).alias("rel_end"), F.round(F.log(F.greatest(F.col("e") - F.col("s"), F.lit(1)) / width), 6).alias("log_extent")]
     return out.select("qid", *cols, "n_el", *[F.round(F.coalesce(f"rank_{i}", F.lit(-1.0)), 6).alias(f"rank_{i}") for i in range(top)])

@@ -5,17 +5,54 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
+def _swaps(x: np.ndarray) -> int:
+    """Pairs that are out of order, by merging sorted runs of doubling length: n log n comparisons, a vector at a time."""
+    _, x = np.unique(x, return_inverse=True)
+    n, width, total = len(x), 1, 0
+    size = 1 << max(0, (n - 1).bit_length())
+    x = np.concatenate([x, np.arange(n, size) + n]).astype(np.int64)
+    while width < size:
+        rows = x.reshape(-1, 2, width)
+        # Offsets keep the runs of each row apart, so that one search serves all.
+        shift = (np.arange(len(rows)) * (2 * size + n + 1))[:, None]
+        left, right = (rows[:, 0] + shift).ravel(), (rows[:, 1] + shift).ravel()
+        upto = np.searchsorted(left, right, side="right").reshape(-1, width) - (np.arange(len(rows)) * width)[:, None]
+        total += int((width - upto).sum())
+        x = np.sort(rows.reshape(-1, 2 * width), axis=1).ravel()
+        width *= 2
+    return total
+
+
+def _tied(*columns: np.ndarray) -> int:
+    """Pairs that are equal in all columns."""
+    _, n = np.unique(np.stack(columns, axis=1), axis=0, return_counts=True)
+    return int((n * (n - 1) // 2).sum())
+
+
+def tau(a: np.ndarray, b: np.ndarray) -> float:
+    """Tau-b of two arrays: ordered by one, the swaps that order them by the other are the discordant pairs."""
+    n = len(a)
+    order = np.lexsort((b, a))
+    a, b = np.asarray(a)[order], np.asarray(b)[order]
+    pairs = n * (n - 1) // 2
+    ta, tb, both = _tied(a), _tied(b), _tied(a, b)
+    den = math.sqrt((pairs - ta) * (pairs - tb))
+    return (pairs - ta - tb + both - 2 * _swaps(b)) / den if den else 0.0
+
+
 def kendall_tau(df: DataFrame, predicted: str, measured: str, group: str) -> DataFrame:
-    """(group, tau): tau-b of two orders in each group, by a self-join of its few candidates."""
-    rows = df.select(group, F.col(predicted).alias("p"), F.col(measured).alias("m")).withColumn("i", F.monotonically_increasing_id())
-    a, b = rows.alias("a"), rows.alias("b")
-    pairs = a.join(b, (F.col(f"a.{group}") == F.col(f"b.{group}")) & (F.col("a.i") < F.col("b.i"))).select(F.col(f"a.{group}").alias(group), F.signum(F.col("a.p") - F.col("b.p")).alias("x"), F.signum(F.col("a.m") - F.col("b.m")).alias("y"))
-    sums = pairs.groupBy(group).agg(F.sum(F.col("x") * F.col("y")).alias("c"), F.sum(F.abs("x")).alias("nx"), F.sum(F.abs("y")).alias("ny"))
-    return sums.select(group, F.round(F.when(F.col("nx") * F.col("ny") > 0, F.col("c") / F.sqrt(F.col("nx") * F.col("ny"))).otherwise(0.0), 6).alias("tau"))
+    """(group, tau): tau-b of two orders in each group, in n log n; a group's two columns are in one task's memory."""
+    kind = df.schema[group].dataType.simpleString()
+
+    def solve(frame: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({group: [frame[group].iloc[0]], "tau": [round(tau(frame["p"].to_numpy(), frame["m"].to_numpy()), 6)]})
+
+    return df.select(group, F.col(predicted).cast("double").alias("p"), F.col(measured).cast("double").alias("m")).groupBy(group).applyInPandas(solve, f"`{group}` {kind}, tau double")
 
 
 def top1(df: DataFrame, predicted: str, measured: str, group: str) -> DataFrame:
@@ -63,10 +100,3 @@ def rollup_gains(df: DataFrame) -> DataFrame:
 def gain_matrix(df: DataFrame, traits: list[str]) -> DataFrame:
     """The pair mixes' gains as a matrix of first by second trait."""
     return df.groupBy("first").pivot("second", traits).agg(F.round(F.avg("gain"), 4))
-
-
-def tau(a: np.ndarray, b: np.ndarray) -> float:
-    """Tau-b of two short arrays on the driver."""
-    x, y = np.sign(a[:, None] - a[None]), np.sign(b[:, None] - b[None])
-    den = math.sqrt((x != 0).sum() * (y != 0).sum())
-    return float((x * y).sum() / den) if den else 0.0

@@ -93,13 +93,11 @@ for _name in W.TYPES:
     )
     _answers(f"answers_{_name}", DOCS, _name, True, _layout("base"))
 _answers("answers_plain_draw", SESSIONS, "random", False, _layout("base"))
-for _name in ("mix_mhs_fll", "skew_mls_fhl"):
+for _name in W.MIXES:
     _answers(f"answers_{_name}", DOCS, _name, True, _layout("hier_postings"))
-# Anchored draws leave out frequency classes and start windows; these keep both, and are often without answers.
+# Anchored draws have answers; plain ones, whose elements are independent, often have none.
 for _name in W.TYPES:
     _answers(f"answers_{_name}_plain_draw", DOCS, _name, False, _layout("base"))
-for _name in W.MIXES:
-    _answers(f"answers_{_name}_plain_draw", DOCS, _name, False, _layout("hier_postings"))
 
 # ---------------------------------------------------------------- layouts, strategies, ensembles
 
@@ -223,6 +221,12 @@ def time_partition_sizes(spark: SparkSession, folder: str) -> DataFrame:
     return partition.by_time(o, [(lo, mid - 1), (mid, hi)]).groupBy("leaf").agg(F.count("*").alias("n"))
 
 
+@register("dictionary_gaps", f"WITH o AS ({SQL[SESSIONS]}), d AS ({dic.ORACLE}) SELECT element, freq, rank * 5 AS eid FROM d")
+def dictionary_gaps(spark: SparkSession, folder: str) -> DataFrame:
+    """Element ids with four free ones behind each."""
+    return dic.build(collection(spark, folder, SESSIONS)[0], gap=5).select("element", "freq", "eid")
+
+
 @register("rank_partition_sizes", f"""WITH o AS ({SQL[SESSIONS]}), d AS ({dic.ORACLE}), z AS (SELECT count(*) AS n FROM d), b AS (SELECT ceil(round(pow(n::DOUBLE, 0.4), 9))::BIGINT AS b1, ceil(round(pow(n::DOUBLE, 0.8), 9))::BIGINT AS b2 FROM z)
 SELECT (CASE WHEN rank < b1 THEN 0 WHEN rank < b2 THEN 1 ELSE 2 END)::INTEGER AS leaf, count(*) AS entries, count(DISTINCT oid) AS objects FROM (SELECT oid, unnest(psi) AS element FROM o) JOIN d USING (element), b GROUP BY 1""")
 def rank_partition_sizes(spark: SparkSession, folder: str) -> DataFrame:
@@ -239,7 +243,33 @@ def work_counters(spark: SparkSession, folder: str) -> DataFrame:
     return layouts.work(layouts.build("base", o, d), workload(o, d, "base", True))
 
 
-@register("replication")
+def _work_of(name: str, strategy: str):
+    def query(spark: SparkSession, folder: str) -> DataFrame:
+        o, d = collection(spark, folder, SESSIONS)
+        return layouts.work(layouts.build("base", o, d), workload(o, d, "base", True), strategy)
+
+    register(name, f"""WITH {W.queries_sql(SQL[SESSIONS], W.TYPES["base"], N_QUERIES, True)},
+p AS (SELECT oid, t_start, t_end, unnest(psi) AS element FROM o),
+zz AS (SELECT qid, q_start, q_end, element, row_number() OVER (PARTITION BY qid ORDER BY freq, rank DESC) - 1 AS pos FROM (SELECT qid, q_start, q_end, unnest(psi) AS element FROM q) JOIN d USING (element)),
+cc AS (SELECT zz.qid, p.oid, zz.q_start, zz.q_end, t_start, t_end FROM zz JOIN p ON p.element = zz.element AND pos = 0),
+hh AS (SELECT DISTINCT c.qid, c.oid, zz.pos FROM cc c JOIN zz ON zz.qid = c.qid JOIN p ON p.element = zz.element AND p.oid = c.oid WHERE c.t_start <= c.q_end AND c.q_start <= c.t_end),
+nn AS (SELECT qid, max(pos) AS last FROM zz GROUP BY qid),
+ss AS (SELECT hh.qid, nn.last, least(nn.last, coalesce(min(g.pos), nn.last)) AS steps FROM hh JOIN nn USING (qid) LEFT JOIN (SELECT x.qid, x.oid, zz.pos FROM (SELECT DISTINCT qid, oid FROM hh) x JOIN zz USING (qid) ANTI JOIN hh y ON y.qid = x.qid AND y.oid = x.oid AND y.pos = zz.pos) g ON g.qid = hh.qid AND g.oid = hh.oid WHERE hh.pos = 0 GROUP BY hh.qid, hh.oid, nn.last)
+SELECT qid, sum(read)::BIGINT AS read FROM (SELECT qid, count(*) AS read FROM cc GROUP BY qid UNION ALL SELECT qid, sum(steps) FROM ss GROUP BY qid) GROUP BY qid""")(query)
+
+
+_work_of("work_chain", "chain")
+
+_PLACED = "x AS (SELECT element, oid, m, least((1::BIGINT << m) - 1, (t_start - lo) * (1::BIGINT << m) // (hi - lo + 1)) AS s, least((1::BIGINT << m) - 1, (t_end - lo) * (1::BIGINT << m) // (hi - lo + 1)) AS e FROM {src}), y AS (SELECT *, (s + (1::BIGINT << k) - 1) >> k AS a, ((e + 1) >> k) - 1 AS b FROM (SELECT *, unnest(range(m + 1)) AS k FROM x)) SELECT count(*) FILTER (a <= b AND (a % 2 = 1 OR k = m)) + count(*) FILTER (a <= b AND b % 2 = 0 AND k < m) AS n FROM y"
+_LEVELS = tuning.levels("n", 2.0, 1.0)
+
+
+@register("replication", f"""WITH o AS ({SQL[SESSIONS]}), {_POST}, {_STATS}, z AS (SELECT count(*) AS n FROM p),
+e AS (SELECT 'base' AS layout, n AS entries, n AS originals FROM z UNION ALL SELECT 'sharded', n, n FROM z
+UNION ALL SELECT 'sliced', (SELECT sum((t_end - lo) * 16 // (hi - lo + 1) - (t_start - lo) * 16 // (hi - lo + 1) + 1)::BIGINT FROM p JOIN s USING (element)), n FROM z
+UNION ALL SELECT 'hier_postings', (WITH l AS (SELECT p.*, s.lo, s.hi, {_LEVELS} AS m FROM p JOIN s USING (element)), {_PLACED.format(src="l")}), n FROM z
+UNION ALL SELECT 'time_first', (WITH l AS (SELECT p.*, (SELECT min(t_start) FROM o) AS lo, (SELECT max(t_end) FROM o) AS hi, 8 AS m FROM p), {_PLACED.format(src="l")}), n FROM z)
+SELECT layout, entries, originals, round(entries / originals::DOUBLE, 6) AS replication FROM e""")
 def replication(spark: SparkSession, folder: str) -> DataFrame:
     """(layout, entries, originals, replication) of every layout."""
     o, d = collection(spark, folder, SESSIONS)
@@ -247,7 +277,7 @@ def replication(spark: SparkSession, folder: str) -> DataFrame:
     out = layouts.describe(built[0])
     for b in built[1:]:
         out = out.unionByName(layouts.describe(b))
-    return out
+    return out.withColumn("replication", F.round("replication", 6))
 
 
 # ---------------------------------------------------------------- features, search, measures
@@ -263,7 +293,12 @@ def feat_rank_frequency(spark: SparkSession, folder: str) -> DataFrame:
     return features.rank_frequency(collection(spark, folder, DOCS)[1])
 
 
-@register("feat_extent")
+_X = "SELECT t_end - t_start + 1 AS x, len(psi) AS s FROM o"
+
+
+@register("feat_extent", f"""WITH o AS ({SQL[ORDERS]}), v AS ({_X}), r AS (SELECT x, s, row_number() OVER (ORDER BY x) AS i, count(*) OVER () AS n FROM v),
+e AS (SELECT k, min(x) AS edge FROM r, (SELECT unnest(range(1, {features.BINS})) AS k) WHERE i >= k / {features.BINS}.0 * n GROUP BY k)
+SELECT bin, count(*) AS n, min(s)::INTEGER AS least, max(s)::INTEGER AS greatest, round(avg(s), 6) AS mean, round(coalesce(stddev_pop(ln(greatest(s, 1))), 0), 6) AS deviation, round(avg(x), 6) AS extent, max(x) AS longest FROM (SELECT x, s, (SELECT count(*) FROM e WHERE edge < x)::INTEGER AS bin FROM v) GROUP BY bin""")
 def feat_extent(spark: SparkSession, folder: str) -> DataFrame:
     return features.extent_profile(COLLECTIONS[ORDERS](spark, folder))
 
@@ -311,7 +346,7 @@ def ks_two_sample(spark: SparkSession, folder: str) -> DataFrame:
     return drift.ks_two_sample(e.where("event_type = 'click'"), e.where("event_type <> 'click'"), "value")
 
 
-_CUSTOMERS = "SELECT n_name AS nation, c_custkey, c_acctbal AS p, coalesce(s, 0) AS m FROM customer JOIN nation ON c_nationkey = n_nationkey LEFT JOIN (SELECT o_custkey, sum(o_totalprice) AS s FROM orders GROUP BY o_custkey) ON o_custkey = c_custkey WHERE c_custkey <= 300"
+_ALL_CUSTOMERS = "SELECT n_name AS nation, c_custkey, c_acctbal AS p, coalesce(s, 0) AS m FROM customer JOIN nation ON c_nationkey = n_nationkey LEFT JOIN (SELECT o_custkey, sum(o_totalprice) AS s FROM orders GROUP BY o_custkey) ON o_custkey = c_custkey"
 
 
 def _customers(spark: SparkSession, folder: str) -> DataFrame:
@@ -320,9 +355,6 @@ def _customers(spark: SparkSession, folder: str) -> DataFrame:
     return c.join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(s, F.col("o_custkey") == F.col("c_custkey"), "left").select(F.col("n_name").alias("nation"), "c_custkey", F.col("c_acctbal").alias("p"), F.coalesce("s", F.lit(0.0)).alias("m"))
 
 
-_ALL_CUSTOMERS = _CUSTOMERS.replace(" WHERE c_custkey <= 300", "")
-
-
 @register("kendall_tau", f"WITH x AS ({_ALL_CUSTOMERS}), g AS (SELECT a.nation, sign(a.p - b.p) AS x, sign(a.m - b.m) AS y FROM x a JOIN x b ON a.nation = b.nation AND a.c_custkey < b.c_custkey) SELECT nation, round(sum(x * y) / sqrt(sum(abs(x)) * sum(abs(y))), 6) AS tau FROM g GROUP BY nation")
 def kendall_tau(spark: SparkSession, folder: str) -> DataFrame:
     return metrics.kendall_tau(_customers(spark, folder), "p", "m", "nation")
@@ -346,40 +378,57 @@ def rollup_gains(spark: SparkSession, folder: str) -> DataFrame:
 # ---------------------------------------------------------------- upkeep and streams
 
 
-def _maintained(name: str, percent: int, insert: bool, layout: str = "base", **params) -> None:
-    share = "(oid % 100) < {p}"
+_TIME_ENSEMBLE = cfg.Configuration("by_time", "split", (cfg.Leaf(0, 0.7, "time_first", (("m", 7.0),)), cfg.Leaf(0.7, 1, "sliced", (("alpha", 0.5), ("beta", 1.0)))))
+_RANK_ENSEMBLE = cfg.Configuration("by_rank", "refine", (cfg.Leaf(0, 0.4, "time_first", (("m", 7.0),)), cfg.Leaf(0.4, 0.8, "hier_postings", (("alpha", 2.0), ("beta", 1.0))), cfg.Leaf(0.8, 1, "base")))
+
+
+def _maintained(name: str, c: cfg.Configuration, batch: str, what: str = "insert", gap: int = 1) -> None:
+    """insert: the batch comes later; delete: it goes; reinsert: it goes and comes again."""
 
     def run(o: DataFrame, d: DataFrame, q: DataFrame) -> DataFrame:
-        cut = F.expr(share.format(p=percent))
-        if insert:
-            rest = o.where(~cut)
-            m = maintain.insert(maintain.start(layouts.build(layout, rest, dic.build(rest), **params)), o.where(cut))
+        cut, old = F.expr(batch), o
+        if what == "insert":
+            old = o.where(~cut)
+            m = maintain.insert(maintain.start(c, old, dic.build(old, gap).persist(), gap), o.where(cut))
         else:
-            m = maintain.delete(maintain.start(layouts.build(layout, o, d, **params)), o.where(cut).select("oid"))
+            m = maintain.delete(maintain.start(c, o, d), o.where(cut).select("oid"))
+            m = maintain.insert(m, o.where(cut)) if what == "reinsert" else m
         return maintain.search(m, q)
 
-    sql = W.answers_sql(SQL[DOCS], W.TYPES["base"], N_QUERIES, True)
     _answers(name, DOCS, "base", True, run)
-    if not insert:
-        ORACLES[name] = f"SELECT * FROM ({sql}) WHERE NOT {share.format(p=percent)}"
+    if what == "delete":
+        ORACLES[name] = f"SELECT * FROM ({ORACLES[name]}) WHERE NOT ({batch})"
 
 
 for _p in (1, 3, 5):
-    _maintained(f"insert_{_p}pct", _p, True)
-    _maintained(f"delete_{_p}pct", _p, False)
-_maintained("insert_hier_5pct", 5, True, "hier_postings")
-_maintained("insert_timefirst_5pct", 5, True, "time_first", m=7)
-
+    _maintained(f"insert_{_p}pct", cfg.Configuration.single("base"), f"(oid % 100) < {_p}")
+    _maintained(f"delete_{_p}pct", cfg.Configuration.single("base"), f"(oid % 100) < {_p}", "delete")
+    _maintained(f"insert_time_ensemble_{_p}pct", _TIME_ENSEMBLE, f"(oid % 100) < {_p}")
+    _maintained(f"insert_rank_ensemble_{_p}pct", _RANK_ENSEMBLE, f"(oid % 100) < {_p}", gap=4)
+    _maintained(f"delete_time_ensemble_{_p}pct", _TIME_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
+    _maintained(f"delete_rank_ensemble_{_p}pct", _RANK_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
+_maintained("insert_sliced_5pct", cfg.Configuration.single("sliced", alpha=0.5, beta=1.0), "(oid % 100) < 5")
+_maintained("insert_sharded_5pct", cfg.Configuration.single("sharded", alpha=0.7, beta=1.0), "(oid % 100) < 5")
+_maintained("insert_hier_5pct", cfg.Configuration.single("hier_postings", alpha=2.0, beta=1.0), "(oid % 100) < 5")
+_maintained("insert_timefirst_5pct", cfg.Configuration.single("time_first", m=7), "(oid % 100) < 5")
+_maintained("reinsert_rank_ensemble", _RANK_ENSEMBLE, "(oid % 100) < 5", "reinsert")
+_maintained("reinsert_base", cfg.Configuration.single("base"), "(oid % 100) < 5", "reinsert")
+
+
+def _extended(c: cfg.Configuration):
+    def run(o: DataFrame, d: DataFrame, q: DataFrame) -> DataFrame:
+        """The later fifth of the time domain arrives as a batch, with elements that the index has never seen."""
+        lo, hi = domain(o)
+        edge = F.col("t_start") > lo + (hi - lo) * 4 // 5
+        old = o.where(~edge)
+        return maintain.search(maintain.insert(maintain.start(c, old, dic.build(old, 3).persist(), 3), o.where(edge)), q)
 
-def _extended(o: DataFrame, d: DataFrame, q: DataFrame) -> DataFrame:
-    """The later fifth of the time domain arrives as a batch, with elements that the index has never seen."""
-    lo, hi = domain(o)
-    edge = F.col("t_start") > lo + (hi - lo) * 4 // 5
-    old = o.where(~edge)
-    return maintain.search(maintain.insert(maintain.start(layouts.build("time_first", old, dic.build(old), m=7)), o.where(edge)), q)
+    return run
 
 
-_answers("domain_extend", DOCS, "base", True, _extended)
+_answers("domain_extend", DOCS, "base", True, _extended(cfg.Configuration.single("time_first", m=7)))
+_answers("domain_extend_time_ensemble", DOCS, "base", True, _extended(_TIME_ENSEMBLE))
+_answers("domain_extend_rank_ensemble", DOCS, "base", True, _extended(_RANK_ENSEMBLE))
 
 
 @register("sessions_window", f"WITH o AS ({SQL[SESSIONS]}) SELECT oid // 100000 AS user_id, t_start, t_end, len(psi) AS n_el FROM o")

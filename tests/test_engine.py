@@ -252,6 +252,12 @@ def test_measures(spark):
     df = spark.createDataFrame([("a", 1.0, 1.0), ("a", 2.0, 2.0), ("a", 3.0, 3.0), ("b", 1.0, 3.0), ("b", 2.0, 2.0), ("b", 3.0, 1.0), ("c", 1.0, 1.0), ("c", 2.0, 3.0), ("c", 3.0, 2.0)], "g string, p double, m double")
     assert rows(metrics.kendall_tau(df, "p", "m", "g")) == [("a", 1.0), ("b", -1.0), ("c", 0.333333)]
     assert rows(metrics.top1(df, "p", "m", "g")) == [("a", 1), ("b", 0), ("c", 0)]
+    rng = np.random.default_rng(2)
+    for n in (1, 2, 3, 17, 200):
+        a, b = rng.integers(0, max(2, n // 3), n), rng.integers(0, max(2, n // 2), n)
+        x, y = np.sign(a[:, None] - a[None]), np.sign(b[:, None] - b[None])
+        den = math.sqrt((x != 0).sum() * (y != 0).sum())
+        assert abs(metrics.tau(a, b) - ((x * y).sum() / den if den else 0.0)) < 1e-12
     assert metrics.distinct_candidates([100, 97, 90, 60, 49, 80]) == [0, 2, 5, 3]
     a, b = spark.range(0, 10).select(F.col("id").alias("v")), spark.range(5, 15).select(F.col("id").alias("v"))
     assert drift.ks_two_sample(a, a, "v").first()[0] == 0 and drift.ks_two_sample(a, b, "v").first()[0] == 0.5 and drift.ks_two_sample(a, spark.range(50, 60).select(F.col("id").alias("v")), "v").first()[0] == 1
@@ -267,15 +273,77 @@ def test_measures(spark):
 def test_upkeep(spark, chats):
     o, d, q, want = chats
     cut = F.expr("oid % 10 = 3")
-    for layout, p in (("base", {}), ("sharded", {}), ("hier_postings", {}), ("time_first", {"m": 5})):
-        old = o.where(~cut)
-        m = maintain.insert(maintain.start(layouts.build(layout, old, dic.build(old), **p)), o.where(cut))
+    old = o.where(~cut)
+    for c, gap in ((config.Configuration.single("sliced", alpha=0.5, beta=1.0), 1), (CONFIGS[0], 1), (CONFIGS[3], 4)):
+        m = maintain.insert(maintain.start(c, old, dic.build(old, gap).persist(), gap), o.where(cut))
         assert rows(maintain.search(m, q)) == want
         gone = maintain.delete(m, o.where("oid % 10 = 5").select("oid"))
         left = [r for r in want if r[1] % 10 != 5]
-        assert rows(maintain.search(gone, q)) == left
-    packed = maintain.compact(gone, old, [o.where(cut)])
-    assert rows(maintain.search(packed, q)) == left and not packed.deltas
+        assert len(left) < len(want) and rows(maintain.search(gone, q)) == left
+    # What was deleted and comes again is found again, and only as it is now.
+    back = maintain.insert(gone, o.where("oid % 10 = 5"))
+    assert rows(maintain.search(back, q)) == want
+    ids = [r.eid for r in back.dictionary.select("eid").collect()]
+    assert len(ids) == len(set(ids)) and maintain.compact_if_due(back) is back
+    packed = maintain.compact_if_due(gone, 0)
+    assert rows(maintain.search(packed, q)) == left and len(packed.parts) == 1
+
+
+def test_gaps_are_used_and_edges_move(spark):
+    old = spark.createDataFrame([(i, i, i + 5, ["a", "b"] if i % 2 else ["a", f"r{i}"]) for i in range(0, 60)], tables.OBJECTS)
+    new = spark.createDataFrame([(100 + i, 90 + i, 95 + i, ["a", "r2", "fresh"]) for i in range(2)] + [(200, -40, -30, ["b", "x", "y"])], tables.OBJECTS)
+    m = maintain.insert(maintain.start(CONFIGS[0], old, dic.build(old, 8), 8), new)
+    got = {r.element: r.eid for r in m.dictionary.collect()}
+    assert got["fresh"] % 8 == 1 and len(set(got.values())) == len(got)
+    assert m.parts[1].ranges[0][0] == -40 and m.parts[1].ranges[-1][1] == 96 and m.parts[0].ranges[0][0] == 0
+    q = spark.createDataFrame([(1, -100, 200, ["a"]), (2, 92, 300, ["a", "fresh"]), (3, -35, -33, ["b", "y"]), (4, 0, 3, ["fresh"])], tables.QUERIES)
+    assert rows(maintain.search(m, q)) == rows(search.scan(old.unionByName(new), q))
+
+
+def test_rank_edges_with_gaps(spark, chats):
+    o, d, q, want = chats
+    wide = dic.build(o, 3).persist()
+    assert [(3 * a, 3 * b) for a, b in ensemble.rank_bounds(CONFIGS[3], d)][:2] == ensemble.rank_bounds(CONFIGS[3], wide)[:2]
+    e = ensemble.build(CONFIGS[3], o, wide)
+    assert rows(ensemble.search(e, q)) == want
+
+
+def test_narrowing_reads_less(chats):
+    """A chain and a refinement look at fewer entries than reading all lists, and find the same."""
+    o, d, q, want = chats
+    total = lambda w: w.agg(F.sum("read")).first()[0]
+    for layout, p in (("base", {}), ("sliced", {"p": 7}), ("sharded", {}), ("hier_postings", {"m": 4})):
+        ix = layouts.build(layout, o, d, **p)
+        assert total(layouts.work(ix, q, "chain")) < total(layouts.work(ix, q))
+        assert rows(layouts.search(ix, q, strategy="chain")) == want
+    flat = config.Configuration("by_rank", "refine", (config.Leaf(0, 0.5, "base"), config.Leaf(0.5, 1, "base")))
+    assert total(ensemble.work(ensemble.build(flat, o, d), q)) < total(layouts.work(layouts.build("base", o, d), q))
+
+
+def test_query_rows_grow_with_heights_alone(spark, chats):
+    """A query over the whole domain names at most a bounded number of cells and blocks of each height."""
+    for m in (4, 10, 16, 20):
+        q = spark.createDataFrame([(1, 0, (1 << 24) - 1), (2, 5, 6), (3, 100, 1 << 22)], "qid long, q_start long, q_end long")
+        for df in (layouts.access_cells(q, "0L", f"{(1 << 24) - 1}L", str(m)), layouts.access_blocks(q, "0L", f"{(1 << 24) - 1}L", str(m))):
+            assert df.groupBy("qid").count().agg(F.coalesce(F.max("count"), F.lit(0))).first()[0] <= 66 * (m + 1)
+    o, d, q, want = chats
+    for m in (9, 12):
+        for variant in ("fast", "compact"):
+            assert rows(layouts.search(layouts.build("time_first", o, d, m=m, variant=variant), q)) == want
+    assert rows(layouts.search(layouts.build("hier_postings", o, d, m=11), q)) == want
+
+
+def test_stored_indexes(spark, chats, tmp_path):
+    """Built once, searched from files, with the workload's bounds pushed down to the scan."""
+    o, d, q, want = chats
+    for layout, p in (("base", {}), ("sliced", {}), ("sharded", {}), ("hier_postings", {}), ("time_first", {"m": 6}), ("time_first", {"m": 6, "variant": "compact"})):
+        path = str(tmp_path / f"{layout}{len(p)}")
+        layouts.store(layouts.build(layout, o, d, **p), path)
+        ix = layouts.open_stored(spark, path)
+        found = layouts.search(ix, q)
+        assert rows(found) == want
+        text = found._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+        assert "LessThanOrEqual(t_start" in text and ("GreaterThanOrEqual(eid" in text or p.get("variant") == "compact")
 
 
 def test_wider_domain(spark):
@@ -334,7 +402,7 @@ def test_streams(spark, sf, tmp_path):
     assert sessions.deduplicated(e.unionByName(e)).count() == e.count()
 
 
-@pytest.mark.parametrize("name", ["dictionary_doc_versions", "workload_hot_cold", "answers_selective_broad", "hier_cells", "interval_join", "as_of_orders", "rank_partition_sizes", "feat_query", "ks_two_sample", "rollup_gains", "delete_3pct", "sliding_detection"])
+@pytest.mark.parametrize("name", ["dictionary_doc_versions", "workload_hot_cold", "answers_selective_broad", "hier_cells", "interval_join", "as_of_orders", "rank_partition_sizes", "feat_query", "ks_two_sample", "rollup_gains", "delete_3pct", "sliding_detection", "work_chain", "replication", "feat_extent", "dictionary_gaps", "kendall_tau"])
 def test_registered_queries_match_sql(spark, sf, duck, name):
     def plain(table):
         table = table[sorted(table.columns)]
@@ -343,10 +411,23 @@ def test_registered_queries_match_sql(spark, sf, duck, name):
     assert plain(registry.QUERIES[name](spark, sf).toPandas()) == plain(duck.sql(registry.ORACLES[name]).df())
 
 
+def test_query_sets_differ_and_have_answers(duck):
+    """No two of the 19 types and 56 mixes ask the same, and each has answers."""
+    seen = {}
+    for name in {**W.TYPES, **W.MIXES}:
+        sql = registry.ORACLES[f"answers_{name}"].removesuffix(W.ANSWERS_SQL)
+        asked = tuple(duck.sql(sql + "SELECT qid, q_start, q_end, array_to_string(psi, ' ') FROM q ORDER BY qid").fetchall())
+        assert len(asked) == registry.N_QUERIES and asked not in seen, (name, seen.get(asked))
+        seen[asked] = name
+        assert duck.sql(f"SELECT count(*) FROM ({registry.ORACLES[f'answers_{name}']})").fetchall()[0][0] > 0, name
+
+
+@pytest.mark.parametrize("anchored", [True, False])
 @pytest.mark.parametrize("name", ["low", "high", "mls", "hot_cold", "skew_mls_fhl"])
-def test_registered_answers_keep_class_and_window(duck, name):
+def test_registered_answers_keep_class_and_window(duck, name, anchored):
     w = {**W.TYPES, **W.MIXES}[name]
-    sql = registry.ORACLES[f"answers_{name}_plain_draw"]
+    sql = W.answers_sql(registry.SQL[registry.DOCS], w, registry.N_QUERIES, anchored)
+    assert not anchored or sql == registry.ORACLES[f"answers_{name}"]
     assert sql.endswith(W.ANSWERS_SQL)
     seen = duck.sql(sql.removesuffix(W.ANSWERS_SQL) + "SELECT q.qid, any_value((q_start - lo) / (hi - lo + 1)) AS at, any_value(m.n) AS n, list(freq) FILTER (freq IS NOT NULL) AS freq FROM q CROSS JOIN m LEFT JOIN (SELECT qid, unnest(psi) AS element FROM q) z ON z.qid = q.qid LEFT JOIN d ON d.element = z.element GROUP BY q.qid").fetchall()
     assert len(seen) == registry.N_QUERIES and any(x[3] for x in seen)
@@ -362,11 +443,12 @@ def test_registered_answers_keep_class_and_window(duck, name):
 
 
 def test_every_workload_is_answered_as_drawn():
-    assert all(f"answers_{n}_plain_draw" in registry.QUERIES and f"answers_{n}_plain_draw" in registry.ORACLES for n in {**W.TYPES, **W.MIXES})
+    names = [f"answers_{n}" for n in {**W.TYPES, **W.MIXES}] + [f"answers_{n}_plain_draw" for n in W.TYPES]
+    assert all(n in registry.QUERIES and n in registry.ORACLES for n in names)
     assert registry.ORACLES["answers_low_plain_draw"] != registry.ORACLES["answers_high_plain_draw"]
 
 
-@pytest.mark.parametrize("name", ["answers_few_plain_draw", "answers_fls_plain_draw", "answers_hot_cold_plain_draw", "answers_skew_mls_fhl_plain_draw"])
+@pytest.mark.parametrize("name", ["answers_few_plain_draw", "answers_fls_plain_draw", "answers_hot_cold_plain_draw", "answers_random_plain_draw", "answers_mls", "answers_hot_cold", "answers_skew_mls_fhl", "answers_mix_mhs_fls", "insert_rank_ensemble_5pct", "delete_time_ensemble_5pct", "domain_extend_time_ensemble", "reinsert_rank_ensemble"])
 def test_plain_draws_match_sql(spark, sf, duck, name):
     assert rows(registry.QUERIES[name](spark, sf).select("qid", "oid")) == sorted(duck.sql(registry.ORACLES[name]).fetchall())
 
