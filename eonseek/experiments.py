@@ -155,6 +155,77 @@ def accuracy(spark: SparkSession, folder: str = "", collections: int = 12, held:
     return out
 
 
+def _ranked(m: model.CostModel, h: corpus.Corpus, queries: int) -> tuple[float, float, float]:
+    """(mean tau, top-1, mean absolute error of logarithms) of a model over collections that it hasn't seen."""
+    p = m.throughput.predict(h.x)[:, 0]
+    taus, top = [], []
+    width = h.size_columns
+    for g in np.unique(h.group):
+        on = h.group == g
+        # Rows of one configuration share all columns but the query's.
+        _, cfg = np.unique(h.x[on][:, :width], axis=0, return_inverse=True)
+        a, b = (np.array([1 / np.mean(1 / v[on][cfg == k]) for k in range(cfg.max() + 1)]) for v in (p, h.y[:, 0]))
+        kept = metrics.distinct_candidates(a.tolist())
+        taus.append(metrics.tau(a, b))
+        top.append(float(b[kept[0]] >= max(b[i] for i in kept) * 0.999))
+    return float(np.mean(taus)), float(np.mean(top)), float(np.abs(np.log(p) - np.log(h.y[:, 0])).mean())
+
+
+def train(spark: SparkSession, folder: str = "", collections: int = 12, held: int = 3, queries: int = 60, configs: int = 24) -> list[dict]:
+    """Measures a corpus by building and running, learns the model that synthesis uses, stores it, and ranks held-out collections."""
+    at = time.perf_counter()
+    c = corpus.build(spark, collections, queries, configs, measured=True)
+    mid = time.perf_counter()
+    m = corpus.fit(c)
+    model.save(m)
+    done = time.perf_counter()
+    h = corpus.build(spark, held, queries, configs, measured=True, seed=900)
+    tau, top1, mae = _ranked(model.load(), h, queries)
+    size = float(np.abs(np.log(m.size.predict(h.x[:, : h.size_columns])[:, 0]) - np.log(h.y[:, 1])).mean())
+    return [{"collections": collections, "rows": len(c.x), "measure_s": round(mid - at), "train_s": round(done - mid), "tau": round(tau, 3), "top1": round(top1, 3), "mae_log": round(mae, 3), "mae_log_size": round(size, 3)}]
+
+
+def constituents(spark: SparkSession, folder: str, n: int = 100) -> list[dict]:
+    """Mean postings in the lists of a query of each combined type, from which pair mixes are balanced."""
+    o, d = _base(spark, folder, "doc_versions")
+    base = layouts.build("base", o, d)
+    return [{"type": k, "postings": round(_read(base, W.generate(o, d, W.TYPES[k], n, True)) / n, 1)} for k in W.WORK]
+
+
+def range_calibration(spark: SparkSession, folder: str, collections: int = 6, configs: int = 40) -> list[dict]:
+    """Where the three cheapest of random configurations of a time split lie, over synthetic collections: bounds of its edge."""
+    t = next(x for x in config.CATALOGUE if x.name == "T6")
+    rows, r = [], np.random.default_rng(7)
+    for c in range(collections):
+        o = corpus.materialise(spark, corpus.sample_shape(40 + c), 40 + c).persist()
+        d = dic.build(o).persist()
+        f = features.query_features(W.generate(o, d, W.TYPES["hot_cold" if c % 2 else "random"], 40, True), d, *domain(o)).drop("qid").collect()
+        score = synthesis.analytic_scorer(features.collect_stats(o, d), np.array([list(x) for x in f], dtype=float))
+        points = [[r.uniform(0.05, 0.98), *(r.uniform(a, b) for a, b in t.ranges[1:])] for _ in range(configs)]
+        rows += [(c, float(x), float(p[0])) for p, x in zip(points, score([t.fill(p) for p in points]), strict=True)]
+        o.unpersist()
+    got = calibrate.ranges(spark.createDataFrame(rows, "study int, cost double, edge double"), ["edge"]).collect()
+    return [x.asDict() for x in got]
+
+
+def rates(spark: SparkSession, folder: str = "", sizes: tuple[int, ...] = (100, 1000, 10_000)) -> list[dict]:
+    """Configurations that the stored model costs in a second, for workloads of so many queries, and seconds of a search of the whole catalogue."""
+    m, r, out = model.load(), np.random.default_rng(3), []
+    s = features.CollectionStats(10_000, 10**6, 10**5, 5_000, tuple(float(10_000 / (k + 1)) for k in range(features.RANKS)), (10.0,) * features.BINS, (0.01,) * features.BINS)
+    configs = corpus.sample_configs(1)[:40]
+    for n in sizes:
+        q = np.column_stack([r.uniform(0, 1, n), r.uniform(0, 1, n), r.uniform(-9, 0, n), r.integers(1, 9, n), *r.uniform(0, 1, (3, n))])
+        score = synthesis.model_scorer(m, s, q)
+        at = time.perf_counter()
+        score(configs)
+        out.append({"queries": n, "configurations_s": round(len(configs) / (time.perf_counter() - at))})
+        if n <= 1000:
+            at = time.perf_counter()
+            found = synthesis.run(score)
+            out[-1] |= {"catalogue_s": round(time.perf_counter() - at, 1), "evaluations": found.evaluations}
+    return out
+
+
 def grid_calibration(spark: SparkSession, folder: str, collection: str = "user_sessions") -> list[dict]:
     """Worst loss and time of grid sizes and numbers of anchors, over workloads."""
     o, d = _base(spark, folder, collection)
@@ -164,7 +235,7 @@ def grid_calibration(spark: SparkSession, folder: str, collection: str = "user_s
         rows = features.query_features(W.generate(o, d, W.TYPES[name], 50), d, lo, hi).drop("qid").collect()
         if rows:
             scorers.append(synthesis.analytic_scorer(stats, np.array([list(r) for r in rows], dtype=float)))
-    return calibrate.grid(scorers, catalogue=tuple(t for t in config.CATALOGUE if len(t.ranges) <= 4), reference=(4, 10))
+    return calibrate.grid(scorers, catalogue=(next(t for t in config.CATALOGUE if len(t.ranges) == 5),), reference=(5, 20))
 
 
 def drifts(spark: SparkSession, folder: str, collection: str = "doc_versions") -> list[dict]:
@@ -177,7 +248,7 @@ def drifts(spark: SparkSession, folder: str, collection: str = "doc_versions") -
     return [{"from": a, "to": b, "alarm": drift.should_resynthesise(f[a], f[b], names)} for a, b in pairs] + [{"from": "nothing", "to": drift.cold_start().dump(), "alarm": False}]
 
 
-EXPERIMENTS: dict[str, Callable[..., list[dict]]] = {f.__name__: f for f in (motivation, throughput, pair_mixes, indexing, upkeep, tuning, accuracy, grid_calibration, drifts)}
+EXPERIMENTS: dict[str, Callable[..., list[dict]]] = {f.__name__: f for f in (motivation, throughput, pair_mixes, indexing, upkeep, tuning, accuracy, train, constituents, range_calibration, rates, grid_calibration, drifts)}
 
 if __name__ == "__main__":
     session = SparkSession.builder.config("spark.ui.enabled", "false").getOrCreate()

@@ -39,8 +39,10 @@ def query_features(queries: DataFrame, dictionary: DataFrame, lo: int, hi: int,
     """(qid, rel_start, rel_end, log_extent, n_el, rank_0..): place, extent (at least a tick) and rarest elements of each query."""
     width = float(hi - lo + 1)
     enc = encode(queries, dictionary)
-    # Position 0 is the rarest element, the one with the greatest rank.
-    ranks = [F.max(F.when(F.col("pos") == i, F.log1p(F.col("rank").cast("double")))).alias(f"rank_{i}") for i in range(top)]
+    # Position 0 is the rarest element, the one with the greatest rank; ranks are relative to the dictionary's size.
+    size = dictionary.agg((F.coalesce(F.max("rank"), F.lit(0)) + 1).cast("double").alias("size"))
+    enc = enc.crossJoin(F.broadcast(size))
+    ranks = [F.max(F.when(F.col("pos") == i, F.log1p(F.col("rank").cast("double")) / F.log1p("size"))).alias(f"rank_{i}") for i in range(top)]
     out = enc.groupBy("qid").agg(F.first("q_start").alias("s"), F.first("q_end").alias("e"), F.first("n_el").alias("n_el"), *ranks)
     cols = [F.round((F.col("s") - lo) / width, 6).alias("rel_start"), F.round((F.col("e") - lo) / width, 6).alias("rel_end"), F.round(F.log(F.greatest(F.col("e") - F.col("s"), F.lit(1)) / width), 6).alias("log_extent")]
     return out.select("qid", *cols, "n_el", *[F.round(F.coalesce(f"rank_{i}", F.lit(-1.0)), 6).alias(f"rank_{i}") for i in range(top)])
@@ -57,9 +59,11 @@ class CollectionStats:
     freqs: tuple[float, ...]  # at RANKS log-spaced ranks
     sizes: tuple[float, ...]  # mean description size in BINS bins of extent
     extents: tuple[float, ...]  # mean extent of the bins, as shares of the domain
+    deviations: tuple[float, ...] = (0.0,) * BINS  # of the description size in the bins
+    longest: tuple[float, ...] = (1.0,) * BINS  # greatest extent of the bins, as shares of the domain
 
     def vector(self) -> np.ndarray:
-        return np.array([np.log1p(self.n), np.log1p(self.width), np.log1p(self.postings), np.log1p(self.elements), *np.log1p(self.freqs), *np.log1p(self.sizes), *np.log(np.maximum(self.extents, 1e-9))])
+        return np.array([np.log1p(self.n), np.log1p(self.width), np.log1p(self.postings), np.log1p(self.elements), *np.log1p(self.freqs), *np.log1p(self.sizes), *np.log(np.maximum(self.extents, 1e-9)), *np.log1p(self.deviations), *np.log(np.maximum(self.longest, 1e-9))])
 
 
 def collect_stats(objects: DataFrame, dictionary: DataFrame) -> CollectionStats:
@@ -73,15 +77,16 @@ def collect_stats(objects: DataFrame, dictionary: DataFrame) -> CollectionStats:
         freqs.append(last)
     o = objects.select((F.col("t_end") - F.col("t_start") + 1).alias("x"), F.size("psi").alias("s"))
     edges = o.agg(F.percentile_approx("x", [i / BINS for i in range(1, BINS)], 10_000).alias("e"))
-    rows = {r["b"]: r for r in o.crossJoin(F.broadcast(edges)).withColumn("b", F.expr("size(filter(e, y -> y < x))")).groupBy("b").agg(F.avg("s").alias("s"), F.avg("x").alias("x")).collect()}
+    rows = {r["b"]: r for r in o.crossJoin(F.broadcast(edges)).withColumn("b", F.expr("size(filter(e, y -> y < x))")).groupBy("b").agg(F.avg("s").alias("s"), F.avg("x").alias("x"), F.stddev_pop("s").alias("d"), F.max("x").alias("m")).collect()}
     width = max(1, s["width"] or 1)
-    sizes, extents, ls, lx = [], [], 1.0, 1.0
+    bins, known = [], (1.0, 1.0, 0.0, 1.0)
     for b in range(BINS):
         if b in rows:
-            ls, lx = float(rows[b]["s"]), float(rows[b]["x"])
-        sizes.append(ls)
-        extents.append(lx / width)
-    return CollectionStats(s["n"] or 0, width, s["postings"] or 0, size, tuple(freqs), tuple(sizes), tuple(extents))
+            known = tuple(float(rows[b][c]) for c in ("s", "x", "d", "m"))
+        bins.append(known)
+    sizes, extents, deviations, longest = zip(*bins, strict=True)
+    share = lambda x: tuple(v / width for v in x)
+    return CollectionStats(s["n"] or 0, width, s["postings"] or 0, size, tuple(freqs), sizes, share(extents), deviations, share(longest))
 
 
 def encode_config(c: Configuration, slots: int = 3) -> np.ndarray:

@@ -304,8 +304,8 @@ def feat_extent(spark: SparkSession, folder: str) -> DataFrame:
 
 
 @register("feat_query", f"""WITH {W.queries_sql(SQL[SESSIONS], W.TYPES['base'], N_QUERIES, True)}, w AS (SELECT min(t_start) AS lo, (max(t_end) - min(t_start) + 1)::DOUBLE AS width FROM o),
-e AS (SELECT qid, rank, row_number() OVER (PARTITION BY qid ORDER BY freq, rank DESC) - 1 AS pos FROM (SELECT qid, unnest(psi) AS element FROM q) JOIN d USING (element)),
-tops AS (SELECT qid, round(coalesce(max(CASE WHEN pos = 0 THEN ln(1 + rank) END), -1), 6) AS rank_0, round(coalesce(max(CASE WHEN pos = 1 THEN ln(1 + rank) END), -1), 6) AS rank_1, round(coalesce(max(CASE WHEN pos = 2 THEN ln(1 + rank) END), -1), 6) AS rank_2 FROM e GROUP BY qid)
+e AS (SELECT qid, rank, row_number() OVER (PARTITION BY qid ORDER BY freq, rank DESC) - 1 AS pos FROM (SELECT qid, unnest(psi) AS element FROM q) JOIN d USING (element)), ll AS (SELECT ln(1 + count(*)) AS size FROM d),
+tops AS (SELECT qid, round(coalesce(max(CASE WHEN pos = 0 THEN ln(1 + rank) / size END), -1), 6) AS rank_0, round(coalesce(max(CASE WHEN pos = 1 THEN ln(1 + rank) / size END), -1), 6) AS rank_1, round(coalesce(max(CASE WHEN pos = 2 THEN ln(1 + rank) / size END), -1), 6) AS rank_2 FROM e, ll GROUP BY qid)
 SELECT q.qid, round((q_start - lo) / width, 6) AS rel_start, round((q_end - lo) / width, 6) AS rel_end, round(ln(greatest(q_end - q_start, 1) / width), 6) AS log_extent, len(psi)::INTEGER AS n_el, rank_0, rank_1, rank_2 FROM q JOIN tops USING (qid), w""")
 def feat_query(spark: SparkSession, folder: str) -> DataFrame:
     o, d = collection(spark, folder, SESSIONS)
