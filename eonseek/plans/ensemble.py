@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.storage import cut
@@ -94,7 +95,7 @@ def _split(ensemble: Ensemble, queries: DataFrame, dedupe: str) -> DataFrame:
     out, whole = None, cut(encode(queries, ensemble.dictionary))
     for i, (index, (a, b)) in enumerate(zip(ensemble.leaves, ensemble.ranges, strict=True)):
         enc = whole.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
-        c = layouts.candidates(index, enc)
+        c = layouts.candidates(layouts.pruned(index, enc), enc)
         if dedupe == "reference":
             # Elements of an object agree in their lifespan, so a pair is decided by one leaf as a whole.
             c = c.join(enc.where("pos = 0").select("qid", "q_start"), "qid").where(first_leaf(F.col("t_start"), F.col("q_start"), ensemble.ranges) == i)
@@ -115,7 +116,7 @@ def _steps(ensemble: Ensemble, queries: DataFrame) -> Iterator[tuple[Index, Data
 def _begin(index: Index, fresh: DataFrame) -> DataFrame:
     """(qid, oid) that a leaf's own elements leave of the queries that begin in it."""
     here = fresh.groupBy("qid").agg(F.count("*").alias("here"))
-    return layouts.candidates(index, fresh).groupBy("qid", "oid").agg(F.count("*").alias("c")).join(here, "qid").where("c = here").select("qid", "oid")
+    return layouts.candidates(layouts.pruned(index, fresh), fresh).groupBy("qid", "oid").agg(F.count("*").alias("c")).join(here, "qid").where("c = here").select("qid", "oid")
 
 
 def _refine(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
@@ -154,3 +155,19 @@ def work(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
             mine = queries if ensemble.config.fanout == "single" else queries.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
             out = add(layouts.work(index, mine))
     return out.groupBy("qid").agg(F.sum("read").alias("read"))
+
+
+def store(ensemble: Ensemble, path: str) -> None:
+    """Writes the leaves as stored layouts, each clustered for itself, with the configuration and its edges beside."""
+    for i, index in enumerate(ensemble.leaves):
+        layouts.store(index, f"{path}/{i}")
+    meta = json.dumps({"config": ensemble.config.dump(), "ranges": ensemble.ranges})
+    ensemble.dictionary.sparkSession.createDataFrame([(meta,)], "meta string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
+
+
+def open_stored(spark: SparkSession, path: str) -> Ensemble:
+    """A stored ensemble; its leaves share the first one's dictionary."""
+    meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
+    config = Configuration.parse(meta["config"])
+    leaves = [layouts.open_stored(spark, f"{path}/{i}") for i in range(len(config.leaves))]
+    return Ensemble(config, leaves[0].dictionary, leaves, [tuple(r) for r in meta["ranges"]])

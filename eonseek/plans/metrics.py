@@ -64,6 +64,12 @@ def mae_log(df: DataFrame, predicted: str, measured: str) -> DataFrame:
     return df.where((F.col(predicted) > 0) & (F.col(measured) > 0)).agg(F.round(F.avg(F.abs(F.log(predicted) - F.log(measured))), 6).alias("mae_log"))
 
 
+def weighted_mse(df: DataFrame, pairs: list[tuple[str, str, float]]) -> DataFrame:
+    """Mean weighted sum of squared differences of (predicted, measured, weight) columns: the training loss, over a table."""
+    total = sum((w * (F.col(p) - F.col(m)) * (F.col(p) - F.col(m)) for p, m, w in pairs), F.lit(0.0))
+    return df.agg(F.round(F.avg(total), 6).alias("loss"))
+
+
 def distinct_candidates(predicted: list[float], most: int = 5, within: float = 0.5, apart: float = 0.08) -> list[int]:
     """Indices of up to `most` candidates, best first, within a share of the best and pairwise apart by another."""
     order = sorted(range(len(predicted)), key=lambda i: -predicted[i])

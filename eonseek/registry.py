@@ -13,7 +13,7 @@ from .functions.time import cell, domain, intersection
 from .operators import dictionary as dic
 from .operators import joins, layouts, partition, search
 from .plans import config as cfg
-from .plans import cost, drift, ensemble, features, maintain, metrics, synthesis
+from .plans import cost, drift, ensemble, features, maintain, metrics, model, synthesis
 from .sources.collections import COLLECTIONS, SQL
 from .streaming import sessions
 
@@ -61,6 +61,18 @@ def _config(c: cfg.Configuration, dedupe: str = "reference"):
     return lambda o, d, q: ensemble.search(ensemble.build(c, o, d), q, dedupe)
 
 
+def _synthesised(scorer: str):
+    """A tenth of the workload chooses the configuration - with the learned model, at the published grid, candidates and rounds -,
+    which then answers the rest."""
+
+    def run(o: DataFrame, d: DataFrame, q: DataFrame) -> DataFrame:
+        seen, rest = synthesis.representative(q)
+        best = synthesis.chosen(synthesis.advise(o, d, seen, model.load() if scorer == "model" else scorer, g=3, k=10, rounds=3))
+        return ensemble.search(ensemble.build(best, o, d), rest)
+
+    return run
+
+
 # ---------------------------------------------------------------- collections and dictionaries
 
 for _name in COLLECTIONS:
@@ -118,7 +130,10 @@ for _suffix, _where, _what in (("base", SESSIONS, "base"), ("random", DOCS, "ran
         ("dict3", cfg.Configuration("by_rank", "refine", (cfg.Leaf(0, 0.4, "time_first", (("m", 8.0),)), cfg.Leaf(0.4, 0.8, "hier_postings", (("alpha", 2.0), ("beta", 1.0))), cfg.Leaf(0.8, 1, "base")))),
     ):
         _answers(f"ensemble_{_t}_{_suffix}", _where, _what, True, _config(_c))
-    _answers(f"synth_{_suffix}", _where, _what, True, lambda o, d, q: ensemble.search(ensemble.build(synthesis.chosen(synthesis.advise(o, d, q, k=5, rounds=2)), o, d), q))
+    for _scorer in ("model", "analytic"):
+        _name = f"synth_{_suffix}" if _scorer == "model" else f"synth_analytic_{_suffix}"
+        _answers(_name, _where, _what, True, _synthesised(_scorer))
+        ORACLES[_name] = f"SELECT * FROM ({ORACLES[_name]}) WHERE qid % 10 <> 0"
 _answers("base_chain_base", SESSIONS, "base", True, _layout("base", {"strategy": "chain"}))
 _answers("hier_binary_base", SESSIONS, "base", True, _layout("hier_postings", {"strategy": "binary"}, m=4))
 _answers("hier_merge_base", SESSIONS, "base", True, _layout("hier_postings", {"strategy": "merge"}, m=4))
@@ -324,14 +339,43 @@ def grid_centres(spark: SparkSession, folder: str) -> DataFrame:
     return synthesis.grid_centres(spark, [(0.55, 0.95), (4.0, 14.0)], 3)
 
 
-@register("synthesis_costs")
-def synthesis_costs(spark: SparkSession, folder: str) -> DataFrame:
-    """(template, cost, document) of the best configuration of each template for a workload."""
+def _template_costs(spark: SparkSession, folder: str, scorer) -> DataFrame:
     o, d = collection(spark, folder, SESSIONS)
-    out = synthesis.advise(o, d, workload(o, d, "selective_broad", False))
+    out = synthesis.advise(o, d, synthesis.representative(workload(o, d, "selective_broad", True))[0], scorer)
     return spark.createDataFrame([(t, float(c.cost), c.config.dump()) for t, c in out.per_template.items()], "template string, cost double, document string")
 
 
+@register("synthesis_costs")
+def synthesis_costs(spark: SparkSession, folder: str) -> DataFrame:
+    """(template, cost, document) of the best configuration of each template for a workload, by the learned model."""
+    return _template_costs(spark, folder, model.load())
+
+
+@register("synthesis_costs_analytic")
+def synthesis_costs_analytic(spark: SparkSession, folder: str) -> DataFrame:
+    """The same by the closed form, the baseline of the model."""
+    return _template_costs(spark, folder, "analytic")
+
+
+@register("weighted_loss", "SELECT round(avg(0.7 * (p - m) * (p - m) + 0.3 * (q - s) * (q - s)), 6) AS loss FROM (SELECT ln(l_extendedprice) AS p, ln(l_quantity * 1500) AS m, l_discount AS q, l_tax AS s FROM lineitem)")
+def weighted_loss(spark: SparkSession, folder: str) -> DataFrame:
+    """The network's training loss over stored predictions: rough prices against exact ones, in logarithms, and a second measure."""
+    li = spark.read.parquet(f"{folder}/lineitem.parquet")
+    rows = li.select(F.log("l_extendedprice").alias("p"), F.log(F.col("l_quantity") * 1500).alias("m"), F.col("l_discount").alias("q"), F.col("l_tax").alias("s"))
+    return metrics.weighted_mse(rows, [("p", "m", 0.7), ("q", "s", 0.3)])
+
+
+@register("noise_floor", "SELECT round(avg(cv), 6) AS noise FROM (SELECT stddev_samp(l_extendedprice) / avg(l_extendedprice) AS cv FROM lineitem GROUP BY l_orderkey)")
+def noise_floor(spark: SparkSession, folder: str) -> DataFrame:
+    """Mean coefficient of variation of repeated measurements, here prices of an order's lines."""
+    return metrics.noise_floor(spark.read.parquet(f"{folder}/lineitem.parquet").select("l_orderkey", "l_extendedprice"), "l_extendedprice", "l_orderkey")
+
+
+@register("worst_degradation", "SELECT round(max(1 - l_quantity / 50.0), 6) AS worst FROM lineitem")
+def worst_degradation(spark: SparkSession, folder: str) -> DataFrame:
+    return metrics.worst_degradation(spark.read.parquet(f"{folder}/lineitem.parquet").select("l_quantity", F.lit(50.0).alias("best")), "l_quantity", "best")
+
+
 @register("cost_combine", "SELECT l_linenumber AS k, round(0.1 * sum(l_quantity) / 1000 - 0.9 * avg(l_extendedprice) / 30000, 6) AS cost FROM lineitem GROUP BY l_linenumber")
 def cost_combine(spark: SparkSession, folder: str) -> DataFrame:
     """The weighted cost over two measures of groups of lines, as a column expression."""
@@ -378,8 +422,8 @@ def rollup_gains(spark: SparkSession, folder: str) -> DataFrame:
 # ---------------------------------------------------------------- upkeep and streams
 
 
-_TIME_ENSEMBLE = cfg.Configuration("by_time", "split", (cfg.Leaf(0, 0.7, "time_first", (("m", 7.0),)), cfg.Leaf(0.7, 1, "sliced", (("alpha", 0.5), ("beta", 1.0)))))
-_RANK_ENSEMBLE = cfg.Configuration("by_rank", "refine", (cfg.Leaf(0, 0.4, "time_first", (("m", 7.0),)), cfg.Leaf(0.4, 0.8, "hier_postings", (("alpha", 2.0), ("beta", 1.0))), cfg.Leaf(0.8, 1, "base")))
+TIME_ENSEMBLE = cfg.Configuration("by_time", "split", (cfg.Leaf(0, 0.7, "time_first", (("m", 7.0),)), cfg.Leaf(0.7, 1, "sliced", (("alpha", 0.5), ("beta", 1.0)))))
+RANK_ENSEMBLE = cfg.Configuration("by_rank", "refine", (cfg.Leaf(0, 0.4, "time_first", (("m", 7.0),)), cfg.Leaf(0.4, 0.8, "hier_postings", (("alpha", 2.0), ("beta", 1.0))), cfg.Leaf(0.8, 1, "base")))
 
 
 def _maintained(name: str, c: cfg.Configuration, batch: str, what: str = "insert", gap: int = 1) -> None:
@@ -403,15 +447,15 @@ def _maintained(name: str, c: cfg.Configuration, batch: str, what: str = "insert
 for _p in (1, 3, 5):
     _maintained(f"insert_{_p}pct", cfg.Configuration.single("base"), f"(oid % 100) < {_p}")
     _maintained(f"delete_{_p}pct", cfg.Configuration.single("base"), f"(oid % 100) < {_p}", "delete")
-    _maintained(f"insert_time_ensemble_{_p}pct", _TIME_ENSEMBLE, f"(oid % 100) < {_p}")
-    _maintained(f"insert_rank_ensemble_{_p}pct", _RANK_ENSEMBLE, f"(oid % 100) < {_p}", gap=4)
-    _maintained(f"delete_time_ensemble_{_p}pct", _TIME_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
-    _maintained(f"delete_rank_ensemble_{_p}pct", _RANK_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
+    _maintained(f"insert_time_ensemble_{_p}pct", TIME_ENSEMBLE, f"(oid % 100) < {_p}")
+    _maintained(f"insert_rank_ensemble_{_p}pct", RANK_ENSEMBLE, f"(oid % 100) < {_p}", gap=4)
+    _maintained(f"delete_time_ensemble_{_p}pct", TIME_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
+    _maintained(f"delete_rank_ensemble_{_p}pct", RANK_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
 _maintained("insert_sliced_5pct", cfg.Configuration.single("sliced", alpha=0.5, beta=1.0), "(oid % 100) < 5")
 _maintained("insert_sharded_5pct", cfg.Configuration.single("sharded", alpha=0.7, beta=1.0), "(oid % 100) < 5")
 _maintained("insert_hier_5pct", cfg.Configuration.single("hier_postings", alpha=2.0, beta=1.0), "(oid % 100) < 5")
 _maintained("insert_timefirst_5pct", cfg.Configuration.single("time_first", m=7), "(oid % 100) < 5")
-_maintained("reinsert_rank_ensemble", _RANK_ENSEMBLE, "(oid % 100) < 5", "reinsert")
+_maintained("reinsert_rank_ensemble", RANK_ENSEMBLE, "(oid % 100) < 5", "reinsert")
 _maintained("reinsert_base", cfg.Configuration.single("base"), "(oid % 100) < 5", "reinsert")
 
 
@@ -427,8 +471,8 @@ def _extended(c: cfg.Configuration):
 
 
 _answers("domain_extend", DOCS, "base", True, _extended(cfg.Configuration.single("time_first", m=7)))
-_answers("domain_extend_time_ensemble", DOCS, "base", True, _extended(_TIME_ENSEMBLE))
-_answers("domain_extend_rank_ensemble", DOCS, "base", True, _extended(_RANK_ENSEMBLE))
+_answers("domain_extend_time_ensemble", DOCS, "base", True, _extended(TIME_ENSEMBLE))
+_answers("domain_extend_rank_ensemble", DOCS, "base", True, _extended(RANK_ENSEMBLE))
 
 
 @register("sessions_window", f"WITH o AS ({SQL[SESSIONS]}) SELECT oid // 100000 AS user_id, t_start, t_end, len(psi) AS n_el FROM o")

@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState
+
+from ..functions.storage import cut
+from ..plans import maintain
 
 
 def event_stream(spark: SparkSession, folder: str) -> DataFrame:
@@ -51,3 +57,57 @@ def upkeep(objects: DataFrame, apply: Callable[[DataFrame, int], None], checkpoi
     """Feeds each micro-batch of new objects to `apply(batch, batch_id)`, which inserts it; a batch that is run again after a
     failure has its old id, so that the insert can be made once."""
     return objects.writeStream.foreachBatch(apply).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+class IndexKeeper:
+    """A maintained index that micro-batches are inserted into, each batch id once, and that compacts itself."""
+
+    def __init__(self, maintained: maintain.Maintained, most: int = maintain.MANY_PARTS):
+        self.maintained, self.most, self.seen = maintained, most, set()
+
+    def __call__(self, batch: DataFrame, batch_id: int) -> None:
+        if batch_id in self.seen:
+            return
+        # The batch is the stream's only while the call lasts.
+        kept = cut(batch.select("oid", "t_start", "t_end", "psi"))
+        if not kept.isEmpty():
+            self.maintained = maintain.compact_if_due(maintain.insert(self.maintained, kept), self.most)
+        self.seen.add(batch_id)
+
+
+LAST_SEEN = "user_id long, n_events long, gap_seconds long"
+
+
+def activity(events: DataFrame, timeout: str = "30 days", late: str = "1 hour") -> DataFrame:
+    """(user_id, n_events, gap_seconds): of each user the events so far and the longest pause between two, kept as state across
+    micro-batches; a user is forgotten when nothing came for `timeout` of event time.
+
+    Emitted for each user of a micro-batch, in update mode.  State is three numbers a user, whatever the stream's length.
+    """
+    e = events.withColumn("ts", F.col("ts").cast("timestamp")).where("user_id IS NOT NULL AND ts IS NOT NULL").withWatermark("ts", late)
+    ms = int(pd.Timedelta(timeout).total_seconds() * 1000)
+
+    def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        count, last, gap = state.get if state.exists else (0, 0, 0)
+        at = np.sort(np.concatenate([f["ts"].astype("datetime64[s]").astype("int64").to_numpy() for f in frames]))
+        if count:
+            # Late events lie before the last one; they count, but make no pause longer.
+            at_new = at[at > last]
+            pauses = np.diff(np.concatenate([[last], at_new]))
+        else:
+            pauses = np.diff(at)
+        gap = max([gap, *pauses.tolist()])
+        last = max(last, int(at[-1]))
+        state.update((count + len(at), last, gap))
+        state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs() + 1, last * 1000 + ms))
+        yield pd.DataFrame({"user_id": [key[0]], "n_events": [count + len(at)], "gap_seconds": [gap]})
+
+    return e.select("user_id", "ts").groupBy("user_id").applyInPandasWithState(step, LAST_SEEN, "count long, last long, gap long", "update", "EventTimeTimeout")
+
+
+def late_counts(query) -> int:
+    """Rows that a stream dropped for coming behind the watermark, over its recent progress."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])

@@ -270,6 +270,51 @@ def test_measures(spark):
     assert rows(calibrate.ranges(spark.createDataFrame([(s, float(c), c / 10) for s in range(3) for c in range(10)], "study int, cost double, x double"), ["x"])) == [("x", 0.0, 0.2)]
 
 
+def test_sql_surface(spark, chats):
+    from eonseek import sql
+
+    o, d, q, want = chats
+    sql.register(spark)
+    lo, hi = domain(o)
+    o.select("oid", "t_start", "t_end").createOrReplaceTempView("lives")
+    got = spark.sql(f"SELECT oid, c.height, c.part, c.is_orig FROM lives, LATERAL hierarchy_cells(t_start, t_end, {lo}, {hi}, 6) c")
+    assert rows(got) == rows(layouts.build_hierarchy(o, 6, lo, hi).select("oid", "height", "part", "is_orig"))
+    assert list(spark.sql("SELECT slices_of(1000, 1, 1), levels_of(1000, 1, 1), relaxation_of(5, 1, 1), overlaps(1, 2, 2, 3), holds_all(array('a', 'b'), array('b')), holds_all(array('a'), array('b'))").first()) == [100, 2, 1.0, True, True, False]
+    sql.expose(spark, layouts.build("base", o, d))
+    q.createOrReplaceTempView("queries")
+    assert rows(spark.sql(sql.search_sql())) == want
+
+
+def test_interval_predicates(spark):
+    from eonseek.functions import time as T
+
+    c = F.col
+    df = spark.createDataFrame([(0, 4, 2, 3), (0, 4, 5, 9), (0, 4, 6, 9), (0, 4, 3, 9)], "a long, b long, c long, d long")
+    got = df.select(T.contains(c("a"), c("b"), c("c"), c("d")), T.meets(c("b"), c("c")), T.before(c("b"), c("c")), T.stabs(c("a"), c("b"), c("c"))).collect()
+    assert [tuple(r) for r in got] == [(True, False, False, True), (False, True, True, False), (False, False, True, False), (False, False, False, True)]
+
+
+def test_exhaustive_optimum(spark):
+    """The search is as good as a lattice of many more points, on a smooth and on the analytic cost."""
+    s = features.CollectionStats(20_000, 10**6, 300_000, 5_000, tuple(float(9_000 / (k + 1) ** 2) for k in range(features.RANKS)), (15.0,) * features.BINS, (0.02,) * features.BINS)
+    r = np.random.default_rng(1)
+    q = np.column_stack([r.uniform(0, 1, 30), r.uniform(0, 1, 30), r.uniform(-8, -2, 30), r.integers(1, 5, 30), *r.uniform(0, 1, (3, 30))])
+    score = synthesis.analytic_scorer(s, q)
+    few = tuple(t for t in config.CATALOGUE if len(t.ranges) <= 3)
+    found, best = synthesis.run(score, few), synthesis.exhaustive(score, few, 12)
+    assert found.best.cost <= best.cost + 0.02 * abs(best.cost) and found.evaluations > 100
+    with pytest.raises(ValueError):
+        synthesis.exhaustive(score, steps=12)
+
+
+def test_model_is_kept(tmp_path):
+    net = model.CostNet.new(6, 1, (8,))
+    net.used, net.x_mean, net.x_std, net.y_mean, net.y_std = np.arange(6), np.zeros(6), np.ones(6), np.zeros(1), np.ones(1)
+    model.save(model.CostModel(net, net), tmp_path / "m.npz")
+    x = np.random.default_rng(0).normal(size=(4, 6))
+    assert np.allclose(model.load(tmp_path / "m.npz").size.predict(x), net.predict(x), rtol=1e-4)
+
+
 def test_upkeep(spark, chats):
     o, d, q, want = chats
     cut = F.expr("oid % 10 = 3")
@@ -344,6 +389,10 @@ def test_stored_indexes(spark, chats, tmp_path):
         assert rows(found) == want
         text = found._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
         assert "LessThanOrEqual(t_start" in text and ("GreaterThanOrEqual(eid" in text or p.get("variant") == "compact")
+    for i in (0, 3):
+        ensemble.store(ensemble.build(CONFIGS[i], o, d), str(tmp_path / f"e{i}"))
+        back = ensemble.open_stored(spark, str(tmp_path / f"e{i}"))
+        assert back.config == CONFIGS[i] and rows(ensemble.search(back, q)) == want
 
 
 def test_wider_domain(spark):
@@ -395,6 +444,24 @@ def test_streams(spark, sf, tmp_path):
     w.awaitTermination(120)
     want = {(r.user_id, r.t_start, r.t_end, r.n_events) for r in sessions.sessions(e).collect()}
     assert {(r.user_id, r.t_start, r.t_end, r.n_events) for r in got if r.user_id >= 0} == want
+    # Micro-batches of sessions go into an index, each once.
+    first = e.where("user_id < 0")
+    keeper = sessions.IndexKeeper(maintain.start(config.Configuration.single("base"), spark.createDataFrame([(0, 0, 1, ["none"])], tables.OBJECTS)))
+    table = sessions.sessions(e).select((F.col("user_id") * 1000 + F.pmod("t_start", F.lit(1000))).alias("oid"), "t_start", "t_end", "psi")
+    table.repartition(2).write.parquet(str(tmp_path / "s"))
+    arriving = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "s"))
+    sessions.upkeep(arriving, keeper, str(tmp_path / "ck2")).awaitTermination(200)
+    keeper(table, 0)
+    assert len(keeper.maintained.parts) == 3 and first.isEmpty()
+    asked = spark.createDataFrame([(1, 0, 1 << 40, ["click"])], tables.QUERIES)
+    assert rows(maintain.search(keeper.maintained, asked)) == rows(search.scan(table, asked))
+    # State of each user across micro-batches.
+    w = sessions.activity(sessions.event_stream(spark, str(tmp_path / "e")).where("user_id >= 0")).writeStream.outputMode("update").foreachBatch(lambda b, i: got.extend(b.collect())).option("checkpointLocation", str(tmp_path / "ck3")).trigger(availableNow=True).start()
+    got.clear()
+    w.awaitTermination(200)
+    counts = {r.user_id: r.n for r in e.groupBy("user_id").agg(F.count("*").alias("n")).collect()}
+    last = {r.user_id: r for r in got}
+    assert {k: r.n_events for k, r in last.items()} == counts and sessions.late_counts(w) == 0
     batch = sessions.sessions(e).withColumn("oid", F.col("user_id"))
     lo = batch.agg(F.min("t_start")).first()[0]
     q = spark.createDataFrame([(1, lo, lo + 10**6, ["click"]), (2, lo, lo + 10**7, ["click", "nothing"])], tables.QUERIES)
