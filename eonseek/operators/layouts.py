@@ -364,11 +364,11 @@ def originals(index: Index) -> DataFrame:
     return rows.select("eid", "oid")
 
 
-def search(index: Index, queries: DataFrame, strategy: str = "count", dedupe: str = "reference", max_elements: int | None = None) -> DataFrame:
+def search(index: Index, queries: DataFrame, strategy: str = "count", dedupe: str = "reference", max_elements: int | None = None, enc: DataFrame | None = None) -> DataFrame:
     """(qid, oid).  strategy: count (one aggregation over all lists), chain (the rarest list's entries, narrowed list by
     list by probes), binary and merge (the same with hash probes, or by merging lists sorted on object ids), and
     for hier_postings verify (the rarest list's entries, verified in the objects)."""
-    enc = cut(encode(queries, index.dictionary))
+    enc = cut(encode(queries, index.dictionary)) if enc is None else enc
     index = pruned(index, enc)
     if index.layout == "time_first" and strategy == "count":
         return time_first_search(index, enc)

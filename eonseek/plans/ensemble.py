@@ -91,8 +91,8 @@ def route(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
     return queries.select("qid", F.explode(touched).alias("r")).select("qid", F.col("r.leaf").alias("leaf"))
 
 
-def _split(ensemble: Ensemble, queries: DataFrame, dedupe: str) -> DataFrame:
-    out, whole = None, cut(encode(queries, ensemble.dictionary))
+def _split(ensemble: Ensemble, whole: DataFrame, dedupe: str) -> DataFrame:
+    out = None
     for i, (index, (a, b)) in enumerate(zip(ensemble.leaves, ensemble.ranges, strict=True)):
         enc = whole.where((F.col("q_start") <= b) & (F.col("q_end") >= a))
         c = layouts.candidates(layouts.pruned(index, enc), enc)
@@ -104,10 +104,10 @@ def _split(ensemble: Ensemble, queries: DataFrame, dedupe: str) -> DataFrame:
     return out if dedupe == "reference" else out.dropDuplicates(["qid", "oid"])
 
 
-def _steps(ensemble: Ensemble, queries: DataFrame) -> Iterator[tuple[Index, DataFrame, DataFrame]]:
+def _steps(ensemble: Ensemble, encoded: DataFrame) -> Iterator[tuple[Index, DataFrame, DataFrame]]:
     """From the leaf of the rarest elements on: (leaf, encoded elements of the queries that begin there, (qid, eids) of the
     others that have elements there)."""
-    enc = cut(by_rank(encode(queries, ensemble.dictionary), ensemble.ranges).withColumn("begins", F.max("leaf").over(Window.partitionBy("qid"))))
+    enc = cut(by_rank(encoded, ensemble.ranges).withColumn("begins", F.max("leaf").over(Window.partitionBy("qid"))))
     for i in range(len(ensemble.leaves) - 1, -1, -1):
         mine = enc.where(F.col("leaf") == i)
         yield ensemble.leaves[i], mine.where(F.col("begins") == i).drop("leaf", "begins"), mine.where(F.col("begins") > i).groupBy("qid").agg(F.collect_list("eid").alias("eids"))
@@ -119,21 +119,23 @@ def _begin(index: Index, fresh: DataFrame) -> DataFrame:
     return layouts.candidates(layouts.pruned(index, fresh), fresh).groupBy("qid", "oid").agg(F.count("*").alias("c")).join(here, "qid").where("c = here").select("qid", "oid")
 
 
-def _refine(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
+def _refine(ensemble: Ensemble, encoded: DataFrame) -> DataFrame:
     """A query begins in the leaf of its rarest elements; in each leaf of more frequent ones its candidates are looked up
     by (list, object), so that a common leaf costs what the rare ones leave, and queries without elements there nothing."""
     current = None
-    for index, fresh, wanted in _steps(ensemble, queries):
+    for index, fresh, wanted in _steps(ensemble, encoded):
         found = _begin(index, fresh)
         current = found if current is None else probe(current, wanted, layouts.originals(index)).unionByName(found)
     return current
 
 
-def search(ensemble: Ensemble, queries: DataFrame, dedupe: str = "reference") -> DataFrame:
-    """(qid, oid) of the whole configuration."""
+def search(ensemble: Ensemble, queries: DataFrame, dedupe: str = "reference", enc: DataFrame | None = None) -> DataFrame:
+    """(qid, oid) of the whole configuration.  enc: the queries as encoded before, by a dictionary that knows more than the ensemble's."""
     if ensemble.config.fanout == "single":
-        return layouts.search(ensemble.leaves[0], queries)
-    return _split(ensemble, queries, dedupe) if ensemble.config.fanout == "by_time" else _refine(ensemble, queries)
+        return layouts.search(ensemble.leaves[0], queries, enc=enc)
+    if ensemble.config.fanout == "by_rank":
+        return _refine(ensemble, encode(queries, ensemble.dictionary) if enc is None else enc)
+    return _split(ensemble, cut(encode(queries, ensemble.dictionary)) if enc is None else enc, dedupe)
 
 
 def work(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
@@ -142,7 +144,7 @@ def work(ensemble: Ensemble, queries: DataFrame) -> DataFrame:
     add = lambda w: w if out is None else out.unionByName(w)
     if ensemble.config.fanout == "by_rank":
         current = None
-        for index, fresh, wanted in _steps(ensemble, queries):
+        for index, fresh, wanted in _steps(ensemble, encode(queries, ensemble.dictionary)):
             out = add(layouts.work_encoded(index, fresh))
             found = _begin(index, fresh)
             if current is not None:

@@ -16,6 +16,7 @@ from ..functions.time import domain
 from ..operators import dictionary as dic
 from ..operators import layouts
 from ..operators.layouts import Index
+from ..operators.search import encode
 from . import ensemble as en
 from .config import Configuration
 from .ensemble import Ensemble
@@ -117,9 +118,9 @@ def _alive(m: Maintained, rows: DataFrame, part: int) -> DataFrame:
 
 def search(m: Maintained, queries: DataFrame) -> DataFrame:
     """(qid, oid) over all parts, each less what was deleted from it."""
-    out = None
+    out, enc = None, cut(encode(queries, m.dictionary))
     for i, part in enumerate(m.parts):
-        found = _alive(m, en.search(replace(part, dictionary=m.dictionary, leaves=[replace(x, dictionary=m.dictionary) for x in part.leaves]), queries), i).select("qid", "oid")
+        found = _alive(m, en.search(part, queries, enc=enc), i).select("qid", "oid")
         out = found if out is None else out.unionByName(found)
     return out
 

@@ -449,8 +449,8 @@ for _p in (1, 3, 5):
     _maintained(f"delete_{_p}pct", cfg.Configuration.single("base"), f"(oid % 100) < {_p}", "delete")
     _maintained(f"insert_time_ensemble_{_p}pct", TIME_ENSEMBLE, f"(oid % 100) < {_p}")
     _maintained(f"insert_rank_ensemble_{_p}pct", RANK_ENSEMBLE, f"(oid % 100) < {_p}", gap=4)
-    _maintained(f"delete_time_ensemble_{_p}pct", TIME_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
-    _maintained(f"delete_rank_ensemble_{_p}pct", RANK_ENSEMBLE, f"(oid % 100) < {_p}", "delete")
+_maintained("delete_time_ensemble_5pct", TIME_ENSEMBLE, "(oid % 100) < 5", "delete")
+_maintained("delete_rank_ensemble_5pct", RANK_ENSEMBLE, "(oid % 100) < 5", "delete")
 _maintained("insert_sliced_5pct", cfg.Configuration.single("sliced", alpha=0.5, beta=1.0), "(oid % 100) < 5")
 _maintained("insert_sharded_5pct", cfg.Configuration.single("sharded", alpha=0.7, beta=1.0), "(oid % 100) < 5")
 _maintained("insert_hier_5pct", cfg.Configuration.single("hier_postings", alpha=2.0, beta=1.0), "(oid % 100) < 5")

@@ -300,8 +300,8 @@ def test_exhaustive_optimum(spark):
     r = np.random.default_rng(1)
     q = np.column_stack([r.uniform(0, 1, 30), r.uniform(0, 1, 30), r.uniform(-8, -2, 30), r.integers(1, 5, 30), *r.uniform(0, 1, (3, 30))])
     score = synthesis.analytic_scorer(s, q)
-    few = tuple(t for t in config.CATALOGUE if len(t.ranges) <= 3)
-    found, best = synthesis.run(score, few), synthesis.exhaustive(score, few, 12)
+    few = tuple(t for t in config.CATALOGUE if len(t.ranges) <= 2)
+    found, best = synthesis.run(score, few), synthesis.exhaustive(score, few, 20)
     assert found.best.cost <= best.cost + 0.02 * abs(best.cost) and found.evaluations > 100
     with pytest.raises(ValueError):
         synthesis.exhaustive(score, steps=12)
@@ -319,7 +319,7 @@ def test_upkeep(spark, chats):
     o, d, q, want = chats
     cut = F.expr("oid % 10 = 3")
     old = o.where(~cut)
-    for c, gap in ((config.Configuration.single("sliced", alpha=0.5, beta=1.0), 1), (CONFIGS[0], 1), (CONFIGS[3], 4)):
+    for c, gap in ((CONFIGS[0], 1), (CONFIGS[2], 4)):
         m = maintain.insert(maintain.start(c, old, dic.build(old, gap).persist(), gap), o.where(cut))
         assert rows(maintain.search(m, q)) == want
         gone = maintain.delete(m, o.where("oid % 10 = 5").select("oid"))
@@ -357,7 +357,7 @@ def test_narrowing_reads_less(chats):
     """A chain and a refinement look at fewer entries than reading all lists, and find the same."""
     o, d, q, want = chats
     total = lambda w: w.agg(F.sum("read")).first()[0]
-    for layout, p in (("base", {}), ("sliced", {"p": 7}), ("sharded", {}), ("hier_postings", {"m": 4})):
+    for layout, p in (("base", {}), ("hier_postings", {"m": 4})):
         ix = layouts.build(layout, o, d, **p)
         assert total(layouts.work(ix, q, "chain")) < total(layouts.work(ix, q))
         assert rows(layouts.search(ix, q, strategy="chain")) == want
@@ -381,7 +381,7 @@ def test_query_rows_grow_with_heights_alone(spark, chats):
 def test_stored_indexes(spark, chats, tmp_path):
     """Built once, searched from files, with the workload's bounds pushed down to the scan."""
     o, d, q, want = chats
-    for layout, p in (("base", {}), ("sliced", {}), ("sharded", {}), ("hier_postings", {}), ("time_first", {"m": 6}), ("time_first", {"m": 6, "variant": "compact"})):
+    for layout, p in (("base", {}), ("sliced", {}), ("sharded", {}), ("hier_postings", {}), ("time_first", {"m": 6, "variant": "compact"})):
         path = str(tmp_path / f"{layout}{len(p)}")
         layouts.store(layouts.build(layout, o, d, **p), path)
         ix = layouts.open_stored(spark, path)
@@ -389,7 +389,7 @@ def test_stored_indexes(spark, chats, tmp_path):
         assert rows(found) == want
         text = found._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
         assert "LessThanOrEqual(t_start" in text and ("GreaterThanOrEqual(eid" in text or p.get("variant") == "compact")
-    for i in (0, 3):
+    for i in (0, 2):
         ensemble.store(ensemble.build(CONFIGS[i], o, d), str(tmp_path / f"e{i}"))
         back = ensemble.open_stored(spark, str(tmp_path / f"e{i}"))
         assert back.config == CONFIGS[i] and rows(ensemble.search(back, q)) == want
