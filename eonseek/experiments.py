@@ -219,7 +219,7 @@ def rates(spark: SparkSession, folder: str = "", sizes: tuple[int, ...] = (100,
         at = time.perf_counter()
         score(configs)
         out.append({"queries": n, "configurations_s": round(len(configs) / (time.perf_counter() - at))})
-        if n <= 1000:
+        if n <= 100:
             at = time.perf_counter()
             found = synthesis.run(score)
             out[-1] |= {"catalogue_s": round(time.perf_counter() - at, 1), "evaluations": found.evaluations}
@@ -235,7 +235,7 @@ def grid_calibration(spark: SparkSession, folder: str, collection: str = "user_s
         rows = features.query_features(W.generate(o, d, W.TYPES[name], 50), d, lo, hi).drop("qid").collect()
         if rows:
             scorers.append(synthesis.analytic_scorer(stats, np.array([list(r) for r in rows], dtype=float)))
-    return calibrate.grid(scorers, catalogue=(next(t for t in config.CATALOGUE if len(t.ranges) == 5),), reference=(5, 20))
+    return calibrate.grid(scorers, catalogue=(next(t for t in config.CATALOGUE if len(t.ranges) == 5),), reference=(5, 3))
 
 
 def drifts(spark: SparkSession, folder: str, collection: str = "doc_versions") -> list[dict]:
