@@ -66,11 +66,37 @@ def sign(docs: DataFrame, coordinates: int = COORDINATES, shingle: int = SHINGLE
 
 
 def near_pairs(docs: DataFrame, coordinates: int = COORDINATES, min_matches: int = MIN_MATCHES, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_a, doc_b, matches), doc_a < doc_b: documents whose signatures agree in at least min_matches coordinates.
+    """(doc_a, doc_b, matches, class_a, class_b), doc_a < doc_b: documents whose signatures agree in at least min_matches coordinates.
 
     Documents with equal signatures are one class, shown by the pairs of its least id with each other member
-    (matches == coordinates); pairs between classes are those of the least ids.  So the result is complete -
-    expand_pairs() lists every pair of documents - while thousands of copies take thousands of rows.
+    (class_a == class_b); pairs between classes are those of the least ids that differ.  class_a and class_b
+    number the classes of this result, so membership is part of it and expand_pairs() lists every pair of
+    documents, while thousands of copies take thousands of rows.
+
+    Documents without a word (null, empty, marks only) are in no pair; null ids are left out; rows with the
+    same id are one document, which is in the class of each of its texts, has a row for each two classes it
+    links and never pairs with itself; an empty table gives no pair.
+    """
+    members, links = _classes(slim(docs, id_col, text_col).where("doc_id IS NOT NULL AND text IS NOT NULL"), coordinates, min_matches, shingle)
+    others = members.where("NOT first")
+    same = others.select(F.col("rep").alias("doc_a"), F.col("doc_id").alias("doc_b"), F.lit(coordinates).alias("matches"), F.col("cls").alias("class_a"), F.col("cls").alias("class_b"))
+    reps = members.where("first").select("cls", "rep").join(others.groupBy("cls").agg(F.min("doc_id").alias("next")), "cls", "left")
+    side = lambda c: reps.select(F.col("cls").alias(c), F.struct(F.col("rep").alias("doc"), F.col("cls").alias("class")).alias(f"x_{c}"), F.struct(F.col("next").alias("doc"), F.col("cls").alias("class")).alias(f"y_{c}"))
+    # An id with several texts may be the least of both classes: then the next of one stands for it, and where there is none, the two are one document.
+    shown = "CASE WHEN x_a.doc <> x_b.doc THEN array(x_a, x_b) WHEN y_b.doc IS NOT NULL THEN array(x_a, y_b) WHEN y_a.doc IS NOT NULL THEN array(y_a, x_b) END"
+    across = (
+        links.join(side("a"), "a").join(side("b"), "b").withColumn("two", F.array_sort(F.expr(shown))).where("two IS NOT NULL")
+        .select(F.expr("two[0].doc").alias("doc_a"), F.expr("two[1].doc").alias("doc_b"), "matches", F.expr("two[0].class").alias("class_a"), F.expr("two[1].class").alias("class_b"))
+    )
+    return same.unionByName(across)
+
+
+def _classes(rows: DataFrame, coordinates: int, min_matches: int, shingle: int) -> tuple[DataFrame, DataFrame]:
+    """Members (doc_id, cls, rep, first) and links (a, b, matches), a < b, of the classes of equal signatures of (doc_id, text) rows.
+
+    rows have no nulls; ids are of any type that has an order.  A class has a number of its own, cls, and
+    each id once, the least of which is rep (first: whether the row is that one's); links are the pairs of classes
+    that agree in at least min_matches coordinates, all of them.
 
     The classes are posted under each coordinate-value pair.  A value that only one class has can't collide,
     and is never looked at again.  Of the other lists a class takes part in those of its prefix only: its
@@ -78,21 +104,13 @@ def near_pairs(docs: DataFrame, coordinates: int = COORDINATES, min_matches: int
     min_matches common values have one in both prefixes.  Prefix lists are joined, the long lists behind are
     skipped, and the candidates' collisions are counted over the whole signatures.  A class with too few shared
     values is dropped before.  Exact for signatures: nothing is capped.
-
-    Documents without a word (null, empty, marks only) are in no pair; rows with the same id are one
-    document for a signature, and never pair with themselves; null ids are left out; an empty table gives no pair.
     """
-    return _pairs(slim(docs, id_col, text_col).where("doc_id IS NOT NULL AND text IS NOT NULL"), coordinates, min_matches, shingle)
-
-
-def _pairs(rows: DataFrame, coordinates: int, min_matches: int, shingle: int) -> DataFrame:
-    """near_pairs() of (doc_id, text) rows without nulls; ids of any type that has an order."""
-    signed = sign(rows, coordinates, shingle).withColumn("cls", F.xxhash64("sig"))
-    # Whole signatures make the classes; their hashes only name them, and two classes of one name cost a look more.
-    own = Window.partitionBy("cls", "sig").orderBy("doc_id")
-    members = safe_checkpoint(signed.withColumn("rep", F.first("doc_id").over(own)).withColumn("place", F.row_number().over(own)))
-    classes = members.where("place = 1").select("cls", "rep", "sig")
-    same = members.where("place > 1 AND doc_id <> rep").select(F.col("rep").alias("doc_a"), F.col("doc_id").alias("doc_b"), F.lit(coordinates).alias("matches")).distinct()
+    signed = sign(rows, coordinates, shingle).select("doc_id", "sig", F.xxhash64("sig").alias("hash"), F.monotonically_increasing_id().alias("n"))
+    # Whole signatures make the classes, the hash only speeds up the sort; a row's number names a class, as hashes of two might be equal.
+    own = Window.partitionBy("hash", "sig").orderBy("doc_id")
+    placed = signed.select("doc_id", "sig", F.first("n").over(own).alias("cls"), F.first("doc_id").over(own).alias("rep"), F.lag("doc_id").over(own).alias("last"))
+    kept = safe_checkpoint(placed.where("NOT last <=> doc_id").select("doc_id", "cls", "rep", F.col("last").isNull().alias("first"), F.expr("IF(last IS NULL, sig, NULL)").alias("sig")))
+    members, classes = kept.drop("sig"), kept.where("first").select("cls", "sig")
 
     token = F.posexplode("sig").alias("at", "value")
     posts = classes.select("cls", token).select("cls", F.expr("CAST(at AS LONG) << 32 | (value & 4294967295L)").alias("token"))
@@ -107,23 +125,19 @@ def _pairs(rows: DataFrame, coordinates: int, min_matches: int, shingle: int) ->
         .select("cls", F.col("x.token").alias("token"))
     )
     candidates = mine.alias("l").join(mine.alias("r"), F.col("l.token") == F.col("r.token")).where("l.cls < r.cls").select(F.col("l.cls").alias("a"), F.col("r.cls").alias("b")).distinct()
-    side = lambda c: classes.select(F.col("cls").alias(c), F.col("rep").alias(f"rep_{c}"), F.col("sig").alias(f"sig_{c}"))
+    side = lambda c: classes.select(F.col("cls").alias(c), F.col("sig").alias(f"sig_{c}"))
     matches = " + ".join(f"IF(sig_a[{i}] = sig_b[{i}], 1, 0)" for i in range(coordinates))
-    across = (
-        candidates.join(side("a"), "a").join(side("b"), "b").withColumn("matches", F.expr(matches)).where(F.col("matches") >= min_matches)
-        .select(F.least("rep_a", "rep_b").alias("doc_a"), F.greatest("rep_a", "rep_b").alias("doc_b"), "matches").where("doc_a <> doc_b")
-        .groupBy("doc_a", "doc_b").agg(F.max("matches").alias("matches"))
-    )
-    return same.unionByName(across)
+    links = candidates.join(side("a"), "a").join(side("b"), "b").select("a", "b", F.expr(matches).alias("matches")).where(F.col("matches") >= min_matches)
+    return members, safe_checkpoint(links)
 
 
 def expand_pairs(pairs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
-    """Every pair of documents that near_pairs() stands for; grows with the square of the groups of copies."""
-    same = pairs.where(F.col("matches") == coordinates)
-    own = same.select(F.col("doc_a").alias("rep"), F.col("doc_b").alias("doc")).unionByName(pairs.select(F.col("doc_a").alias("rep"), F.col("doc_a").alias("doc"))).unionByName(pairs.where(F.col("matches") < coordinates).select(F.col("doc_b").alias("rep"), F.col("doc_b").alias("doc"))).distinct()
-    inside = own.alias("x").join(own.alias("y"), "rep").where("x.doc < y.doc").select(F.col("x.doc").alias("doc_a"), F.col("y.doc").alias("doc_b"), F.lit(coordinates).alias("matches"))
-    across = pairs.where(F.col("matches") < coordinates).select(F.col("doc_a").alias("ra"), F.col("doc_b").alias("rb"), "matches")
-    across = across.join(own.select(F.col("rep").alias("ra"), F.col("doc").alias("da")), "ra").join(own.select(F.col("rep").alias("rb"), F.col("doc").alias("db")), "rb")
+    """Every pair of documents that near_pairs() stands for, with the most matches of their texts; grows with the square of the groups of copies."""
+    one = lambda side: pairs.select(F.col(f"class_{side}").alias("cls"), F.col(f"doc_{side}").alias("doc"))
+    own = one("a").unionByName(one("b")).distinct()
+    inside = own.alias("x").join(own.alias("y"), "cls").where("x.doc < y.doc").select(F.col("x.doc").alias("doc_a"), F.col("y.doc").alias("doc_b"), F.lit(coordinates).alias("matches"))
+    across = pairs.where("class_a <> class_b").select("class_a", "class_b", "matches")
+    across = across.join(own.select(F.col("cls").alias("class_a"), F.col("doc").alias("da")), "class_a").join(own.select(F.col("cls").alias("class_b"), F.col("doc").alias("db")), "class_b")
     return inside.unionByName(across.select(F.least("da", "db").alias("doc_a"), F.greatest("da", "db").alias("doc_b"), "matches")).where("doc_a <> doc_b").groupBy("doc_a", "doc_b").agg(F.max("matches").alias("matches"))
 
 
@@ -158,6 +172,13 @@ def groups(pairs: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("doc_id"), F.col("v").alias("group_id")).unionByName(edges.select(F.col("v").alias("doc_id"), F.col("v").alias("group_id"))).distinct()
 
 
+def _grouped(members: DataFrame, links: DataFrame) -> DataFrame:
+    """members with least: the least id of the classes that links connect with theirs."""
+    names = groups(links.select(F.col("a").alias("doc_a"), F.col("b").alias("doc_b"))).select(F.col("doc_id").alias("cls"), "group_id")
+    named = members.join(names, "cls", "left").withColumn("group_id", F.coalesce("group_id", "cls"))
+    return named.join(named.groupBy("group_id").agg(F.min("rep").alias("least")), "group_id").drop("group_id")
+
+
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", coordinates: int = COORDINATES, min_matches: int = MIN_MATCHES, shingle: int = SHINGLE) -> DataFrame:
     """docs without the near-duplicates: of each group the document with the least id stays, once.
 
@@ -167,7 +188,8 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
     """
     key = F.struct(F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"))
     rows = slim(docs, id_col, text_col).where("doc_id IS NOT NULL AND text IS NOT NULL").select(key.alias("doc_id"), "text")
-    gone = groups(_pairs(rows, coordinates, min_matches, shingle)).where("doc_id <> group_id").select(F.col("doc_id.id").alias("_id"), F.col("doc_id.hash").alias("_hash"))
+    members, links = _classes(rows, coordinates, min_matches, shingle)
+    gone = _grouped(members, links).where("doc_id <> least").select(F.col("doc_id.id").alias("_id"), F.col("doc_id.hash").alias("_hash"))
     # The row travels in a struct, so that no column of docs can clash with the keys.
     keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(id_col).try_cast("long").alias("_id"), F.xxhash64(F.col(text_col).cast("string")).alias("_hash"), row_key(id_col, text_col).alias("_key"))
     return keyed.join(gone, ["_id", "_hash"], "left_anti").dropDuplicates(["_key"]).select("row.*")

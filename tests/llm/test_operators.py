@@ -316,6 +316,29 @@ def test_near_pairs_equal_brute_force(spark, corpus):
     assert len(got) > 25 and got == brute_pairs(signed, minhash_dedup.MIN_MATCHES)
 
 
+def near_texts():
+    """Rows whose ids repeat with other texts, equal and near ones, and texts that differ but sign alike."""
+    word = lambda c, n, bad=(): " ".join("zz" if i in bad else f"{c}{i}" for i in range(n))
+    x, y, u, v = word("a", 90), word("a", 90, (40,)), word("b", 90), word("b", 90, (20, 70))
+    return [(5, x), (7, x.upper()), (8, x.replace(" ", ", ")), (5, y), (9, y), (5, u), (2, v), (11, u), (11, u), (12, v), (13, word("c", 50)), (14, ""), (None, x), (14, "!"), (15, v), (15, word("d", 60)), (16, word("d", 60)), (20, word("e", 90)), (21, word("e", 90, (50,)))]
+
+
+def test_pairs_of_ids_with_several_texts(spark):
+    docs = table(spark, near_texts())
+    signed = [(r.doc_id, r.sig) for r in minhash_dedup.sign(docs.where("doc_id IS NOT NULL").select("doc_id", "text")).collect()]
+    pairs = minhash_dedup.near_pairs(docs)
+    assert pairs.where("doc_a >= doc_b").count() == 0
+    assert {(r.doc_a, r.doc_b): r.matches for r in minhash_dedup.expand_pairs(pairs).collect()} == brute_pairs(signed, minhash_dedup.MIN_MATCHES)
+
+
+def test_classes_whose_hashes_are_equal_are_compared(spark, monkeypatch):
+    monkeypatch.setattr(minhash_dedup.F, "xxhash64", lambda *_: F.lit(7).cast("long"))
+    docs = table(spark, near_texts())
+    signed = [(r.doc_id, r.sig) for r in minhash_dedup.sign(docs.where("doc_id IS NOT NULL").select("doc_id", "text")).collect()]
+    got = {(r.doc_a, r.doc_b): r.matches for r in minhash_dedup.expand_pairs(minhash_dedup.near_pairs(docs)).collect()}
+    assert got == brute_pairs(signed, minhash_dedup.MIN_MATCHES)
+
+
 def test_signature_estimates_resemblance():
     a, b = ["w%d x y%d" % (i, i) for i in range(400)], ["w%d x y%d" % (i, i) for i in range(100, 500)]
     data, offsets = text_buffers(pa.array([" ".join(a), " ".join(b)]))
