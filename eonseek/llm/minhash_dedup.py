@@ -179,6 +179,42 @@ def _grouped(members: DataFrame, links: DataFrame) -> DataFrame:
     return named.join(named.groupBy("group_id").agg(F.min("rep").alias("least")), "group_id").drop("group_id")
 
 
+def near_classes(docs: DataFrame, coordinates: int = COORDINATES, min_matches: int = MIN_MATCHES, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, class_id, links): a row for each document, with the least id of its near-duplicates' group and its number of links.
+
+    links counts the other documents whose signatures agree with the document's in at least min_matches
+    coordinates: all pairs of near_pairs(), expanded.  Groups are connected by links; a document without a
+    link is a group of its own, also one without a word.  So rows grow as documents do, however large the groups.
+
+    Rows with the same id are one document, linked by any of its texts; null ids are left out.
+    """
+    rows = slim(docs, id_col, text_col).where("doc_id IS NOT NULL")
+    members, links = _classes(rows.where("text IS NOT NULL"), coordinates, min_matches, shingle)
+    size = members.groupBy("cls").agg(F.count("*").alias("links"))
+    near = links.select(F.col("a").alias("key"), F.col("b").alias("cls")).unionByName(links.select(F.col("b").alias("key"), F.col("a").alias("cls"))).unionByName(members.where("first").select(F.col("cls").alias("key"), "cls"))
+    several = members.groupBy("doc_id").agg(F.count("*").alias("n"), F.min("cls").alias("b")).where("n > 1").select("doc_id", "b")
+    if several.isEmpty():
+        reached = near.join(size, "cls").groupBy("key").agg(F.sum("links").alias("links"))
+        counted = members.join(reached.withColumnRenamed("key", "cls"), "cls").select("doc_id", "links")
+    else:
+        # An id in several classes joins them, and counts once wherever more than one of them is reached.
+        several = safe_checkpoint(members.join(several, "doc_id").select("doc_id", "cls", "b"))
+        links = links.select("a", "b").unionByName(several.where("cls <> b").select(F.col("cls").alias("a"), "b"))
+        one = members.join(several.select("doc_id").distinct(), "doc_id", "left_anti")
+        size = one.groupBy("cls").agg(F.count("*").alias("links"))
+
+        def reach(near: DataFrame) -> DataFrame:
+            twice = near.join(several.select(F.col("doc_id").alias("other"), "cls"), "cls").groupBy("key").agg(F.count_distinct("other").alias("links"))
+            return near.join(size, "cls").groupBy("key").agg(F.sum("links").alias("links")).unionByName(twice).groupBy("key").agg(F.sum("links").alias("links"))
+
+        alone = one.join(reach(near).withColumnRenamed("key", "cls"), "cls").select("doc_id", "links")
+        own = several.select("doc_id", F.col("cls").alias("key")).join(near, "key").select(F.col("doc_id").alias("key"), "cls").distinct()
+        counted = alone.unionByName(reach(own).select(F.col("key").alias("doc_id"), "links"))
+    least = _grouped(members, links).groupBy("doc_id").agg(F.min("least").alias("class_id"))
+    found = least.join(counted, "doc_id").withColumn("links", F.col("links") - 1)
+    return rows.select("doc_id").distinct().join(found, "doc_id", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("links", F.lit(0).cast("long")).alias("links"))
+
+
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", coordinates: int = COORDINATES, min_matches: int = MIN_MATCHES, shingle: int = SHINGLE) -> DataFrame:
     """docs without the near-duplicates: of each group the document with the least id stays, once.
 

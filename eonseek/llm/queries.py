@@ -35,7 +35,7 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_minhash_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return minhash_dedup.near_pairs(_table(spark, sf_dir, "documents"))
+    return minhash_dedup.near_classes(_table(spark, sf_dir, "documents"))
 
 
 def op7_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -9,7 +9,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from eonseek.llm import bpe, decontaminate, fingerprints, html_extract, language_id, minhash_dedup, packing, sharding, suffix_dedup, token_counts
+from eonseek.llm import bpe, decontaminate, fingerprints, html_extract, language_id, minhash_dedup, packing, queries, sharding, suffix_dedup, token_counts
 from eonseek.llm._text import span_hashes, text_buffers, words
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, bucket int, shard string, piece string"
@@ -339,6 +339,23 @@ def test_classes_whose_hashes_are_equal_are_compared(spark, monkeypatch):
     assert got == brute_pairs(signed, minhash_dedup.MIN_MATCHES)
 
 
+def test_classes_and_links_equal_brute_force(spark, corpus, tmp_path):
+    for docs in (table(spark, near_texts()), table(spark, ODD), corpus, table(spark, [])):
+        ids = {r.doc_id for r in docs.select("doc_id").collect()} - {None}
+        pairs = brute_pairs([(r.doc_id, r.sig) for r in minhash_dedup.sign(docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text")).collect()], minhash_dedup.MIN_MATCHES)
+        group = {i: i for i in ids}
+        for _ in ids:
+            low = [min(group[a], group[b]) for a, b in pairs]
+            if all(group[a] == group[b] for a, b in pairs):
+                break
+            for (a, b), g in zip(pairs, low, strict=True):
+                group[a], group[b] = min(group[a], g), min(group[b], g)
+        rows = minhash_dedup.near_classes(docs).collect()
+        assert len(rows) == len(ids) and {r.doc_id: (r.class_id, r.links) for r in rows} == {i: (group[i], sum(i in p for p in pairs)) for i in ids}
+    corpus.write.parquet(str(tmp_path / "documents.parquet"))
+    assert queries.op6_minhash_pairs(spark, str(tmp_path)).count() == corpus.count()
+
+
 def test_signature_estimates_resemblance():
     a, b = ["w%d x y%d" % (i, i) for i in range(400)], ["w%d x y%d" % (i, i) for i in range(100, 500)]
     data, offsets = text_buffers(pa.array([" ".join(a), " ".join(b)]))
