@@ -24,11 +24,12 @@ def sessions(events: DataFrame, gap: str = "12 hours", late: str = "1 hour") ->
     """(user_id, t_start, t_end, psi, n_events) of each session, emitted when the watermark has passed it.
 
     Works alike on a table (all sessions) and on a stream (append: closed ones; events later than `late` are dropped).
+    Pauses are counted between whole seconds, as lifespans are; one of the whole gap parts sessions, which Spark's windows would merge.
     """
-    e = events.withColumn("ts", F.col("ts").cast("timestamp"))
+    e = events.withColumn("ts", F.timestamp_seconds(F.unix_seconds(F.col("ts").cast("timestamp"))))
     e = e.withWatermark("ts", late) if e.isStreaming else e
     named = F.array(F.col("event_type"), F.concat_ws(":", "event_type", F.get_json_object("props", "$.k")), F.concat(F.lit("v:"), F.floor("value").cast("string")))
-    by = e.withColumn("_e", F.filter(named, lambda x: x.isNotNull())).groupBy("user_id", F.session_window("ts", gap).alias("w"))
+    by = e.withColumn("_e", F.filter(named, lambda x: x.isNotNull())).groupBy("user_id", F.session_window("ts", f"{gap} -1 microseconds").alias("w"))
     return by.agg(F.min(F.unix_seconds("ts")).alias("t_start"), F.max(F.unix_seconds("ts")).alias("t_end"), F.array_distinct(F.flatten(F.collect_list("_e"))).alias("psi"), F.count("*").alias("n_events")).drop("w")
 
 
